@@ -2,12 +2,14 @@
 
 from __future__ import annotations
 
-from grove.llm import url_filters
+from grove.llm import quality_rules, url_filters
 
 QUERIES = {
+    "op1_quality_rules": quality_rules.op1_quality_rules,
     "op3_url_filters": url_filters.op3_url_filters,
 }
 
 ORACLE_SQL = {
+    "op1_quality_rules": quality_rules.OP1_SQL,
     "op3_url_filters": url_filters.OP3_SQL,
 }
