@@ -2,11 +2,13 @@
 
 from __future__ import annotations
 
-from grove.llm import quality_rules, url_filters
+from grove.llm import pii, quality_rules, url_filters, warc
 
 QUERIES = {
     "op1_quality_rules": quality_rules.op1_quality_rules,
     "op3_url_filters": url_filters.op3_url_filters,
+    "op7_pii": pii.op7_pii,
+    "op8_warc": warc.op8_warc,
 }
 
 ORACLE_SQL = {
