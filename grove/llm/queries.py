@@ -2,11 +2,13 @@
 
 from __future__ import annotations
 
-from grove.llm import pii, quality_rules, url_filters, warc
+from grove.llm import language_id, pii, quality_rules, sharding, url_filters, warc
 
 QUERIES = {
     "op1_quality_rules": quality_rules.op1_quality_rules,
     "op3_url_filters": url_filters.op3_url_filters,
+    "op5_language_id": language_id.op5_language_id,
+    "op6_sharding": sharding.op6_sharding,
     "op7_pii": pii.op7_pii,
     "op8_warc": warc.op8_warc,
 }
