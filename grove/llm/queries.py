@@ -2,15 +2,17 @@
 
 from __future__ import annotations
 
-from grove.llm import language_id, pii, quality_rules, sharding, url_filters, warc
+from grove.llm import language_id, packing, pii, quality_classifier, quality_rules, sharding, url_filters, warc
 
 QUERIES = {
     "op1_quality_rules": quality_rules.op1_quality_rules,
     "op3_url_filters": url_filters.op3_url_filters,
+    "op4_packing": packing.op4_packing,
     "op5_language_id": language_id.op5_language_id,
     "op6_sharding": sharding.op6_sharding,
     "op7_pii": pii.op7_pii,
     "op8_warc": warc.op8_warc,
+    "op10_quality_classifier": quality_classifier.op10_quality_classifier,
 }
 
 ORACLE_SQL = {
