@@ -2,10 +2,11 @@
 
 from __future__ import annotations
 
-from grove.llm import decontaminate, language_id, packing, pii, quality_classifier, quality_rules, sharding, url_filters, warc
+from grove.llm import decontaminate, language_id, near_dedup, packing, pii, quality_classifier, quality_rules, sharding, url_filters, warc
 
 QUERIES = {
     "op1_quality_rules": quality_rules.op1_quality_rules,
+    "op2_near_dedup": near_dedup.op2_near_dedup,
     "op3_url_filters": url_filters.op3_url_filters,
     "op4_packing": packing.op4_packing,
     "op5_language_id": language_id.op5_language_id,
