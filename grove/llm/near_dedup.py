@@ -1,6 +1,7 @@
 """Near-duplicate classes by ProbMinHash over weighted word shingles.
 
-Shingles are five words, weighted by how often a text has them; the measure is the probability Jaccard similarity of the
+Shingles are five words, weighted by 1 + ln(how often a text has them), so that a phrase said a hundred times weighs more
+than one said once but does not outweigh a page; the measure is the probability Jaccard similarity of the
 weights, J(x, y) = sum over shared d of 1 / sum over e of max(x_e / x_d, y_e / y_d), which for equal weights is the plain
 Jaccard similarity. Every shingle is a Poisson process of arrivals, at a rate of its weight, on the components of a
 signature; a component keeps the shingle that arrives first, and a shingle stops when its next arrival is later than
@@ -46,16 +47,17 @@ def mix(x: np.ndarray) -> np.ndarray:
 
 
 def shingles(text: str | None, width: int = WIDTH) -> tuple[np.ndarray, np.ndarray]:
-    """Sorted distinct shingle hashes of the whole text and their counts; a text of 1 to ``width`` words has one shingle."""
+    """Sorted distinct shingle hashes of the whole text and their weights; a text of 1 to ``width`` words has one shingle."""
     words = text.encode("utf-8", "surrogatepass").split() if isinstance(text, str) else []
     if not words:
-        return np.zeros(0, np.uint64), np.zeros(0, np.int64)
+        return np.zeros(0, np.uint64), np.zeros(0)
     h = np.fromiter(map(xxhash.xxh64_intdigest, words), np.uint64, len(words))
     n = max(1, len(h) - width + 1)
     out = np.full(n, min(len(h), width), np.uint64)
     for i in range(min(len(h), width)):
         out = mix(out * _MULTIPLY + h[i : i + n])
-    return np.unique(out, return_counts=True)
+    h, count = np.unique(out, return_counts=True)
+    return h, 1 + np.log(count)
 
 
 def signatures(sets: list[tuple[np.ndarray, np.ndarray]], m: int = COMPONENTS) -> np.ndarray:
