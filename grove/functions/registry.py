@@ -56,13 +56,17 @@ def matched_codes(codes: list[str]):
     return matched
 
 
-@F.pandas_udf("int")
-def _tree_matches(depths: pd.Series, labels: pd.Series, code: pd.Series) -> pd.Series:
-    return pd.Series([count_roots(d, x, Pattern.from_code(c)) for d, x, c in zip(depths, labels, code, strict=True)], dtype="int32")
-
-
 def register(spark: SparkSession) -> None:
     """``html_nodes`` as a table function, ``tree_matches(depths, labels, code)`` and ``render_pattern(code)``."""
     spark.udtf.register("html_nodes", F.udtf(HtmlNodes, returnType=NODE))
-    spark.udf.register("tree_matches", _tree_matches)
-    spark.udf.register("render_pattern", F.pandas_udf(lambda s: s.map(lambda c: Pattern.from_code(c).render()), "string"))
+
+    @F.pandas_udf("int")
+    def tree_matches(depths: pd.Series, labels: pd.Series, code: pd.Series) -> pd.Series:
+        return pd.Series([count_roots(d, x, Pattern.from_code(c)) for d, x, c in zip(depths, labels, code, strict=True)], dtype="int32")
+
+    @F.pandas_udf("string")
+    def render_pattern(code: pd.Series) -> pd.Series:
+        return code.map(lambda c: Pattern.from_code(c).render())
+
+    spark.udf.register("tree_matches", tree_matches)
+    spark.udf.register("render_pattern", render_pattern)

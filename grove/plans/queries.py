@@ -194,18 +194,20 @@ SELECT (SELECT count(DISTINCT doc_id) FROM nodes) AS docs, (SELECT count(*) FROM
 # relational operators around the miner
 add("ancestor_pairs", lambda s, d: (lambda n: n.select("doc_id", F.col("pre").alias("a_pre"), "last", F.col("label").alias("above")).join(n.select("doc_id", F.col("pre").alias("d_pre"), F.col("label").alias("below")), "doc_id").filter(C.is_ancestor(F.col("a_pre"), F.col("last"), F.col("d_pre"))).groupBy("above", "below").agg(F.count(F.lit(1)).alias("pairs")))(view(s, d, "pages")),
     f"{O.with_nodes('pages')}, up AS (SELECT doc_id, pre, raw AS below, parent FROM nodes UNION ALL SELECT u.doc_id, u.pre, u.below, n.parent FROM up u JOIN nodes n ON n.doc_id = u.doc_id AND n.pre = u.parent) SELECT n.raw AS above, u.below, count(*) AS pairs FROM up u JOIN nodes n ON n.doc_id = u.doc_id AND n.pre = u.parent GROUP BY ALL")
-_sib = Window.partitionBy("doc_id", "parent").orderBy("pre").rowsBetween(Window.unboundedPreceding, -1)
-add("last_label_sibling", lambda s, d: view(s, d, "pages").filter("parent IS NOT NULL").withColumn("b", F.last(F.when(F.col("label") == "p", F.col("pre")), True).over(_sib)).filter("b IS NOT NULL").select("doc_id", "pre", F.col("b").alias("last_p")),
+_before = lambda: Window.partitionBy("doc_id", "parent").orderBy("pre").rowsBetween(Window.unboundedPreceding, -1)
+add("last_label_sibling", lambda s, d: view(s, d, "pages").filter("parent IS NOT NULL").withColumn("b", F.last(F.when(F.col("label") == "p", F.col("pre")), True).over(_before())).filter("b IS NOT NULL").select("doc_id", "pre", F.col("b").alias("last_p")),
     f"{O.with_nodes('pages')} SELECT a.doc_id, a.pre, max(b.pre) AS last_p FROM nodes a JOIN nodes b ON b.doc_id = a.doc_id AND b.parent = a.parent AND b.pre < a.pre AND b.raw = 'p' GROUP BY a.doc_id, a.pre")
 add("label_depth_pivot", lambda s, d: view(s, d, "pages").groupBy("label").pivot("depth", [0, 1, 2, 3, 4, 5, 6]).agg(F.count(F.lit(1))).select("label", *[F.coalesce(F.col(str(i)), F.lit(0)).alias(f"depth_{i}") for i in range(7)]),
     f"{O.with_nodes('pages')} SELECT raw AS label, {', '.join(f'count(*) FILTER (depth = {i}) AS depth_{i}' for i in range(7))} FROM nodes GROUP BY raw")
 add("sample_docs", lambda s, d: view(s, d, "pages").filter(F.crc32(F.col("doc_id").cast("string").cast("binary")) % 8 == 0).groupBy("doc_id").agg(F.count(F.lit(1)).alias("nodes")))
-_host = F.regexp_extract("url", r"://([^/?#]*)", 1)
-_lang = F.regexp_extract("url", r"://[^/?#]*/([a-z]{2})/", 1)
+
+
+def page_host():
+    return F.regexp_extract("url", r"://([^/?#]*)", 1)
 
 
 def _hosts(s, d):
-    p = table(s, d, "pages").select(F.col("page_id").alias("doc_id"), _host.alias("host"), _lang.alias("lang"))
+    p = table(s, d, "pages").select(F.col("page_id").alias("doc_id"), page_host().alias("host"), F.regexp_extract("url", r"://[^/?#]*/([a-z]{2})/", 1).alias("lang"))
     return view(s, d, "pages").join(p, "doc_id")
 
 
@@ -219,7 +221,7 @@ add("top_patterns", lambda s, d: analysis.top_patterns(mine(view(s, d, "pages"),
 
 def largest_hosts(spark: SparkSession, sf_dir: str, n: int = 6) -> list[str]:
     """The hosts with most pages; ties by name. A report of ``n`` rows."""
-    hosts = table(spark, sf_dir, "pages").groupBy(_host.alias("host")).agg(F.count(F.lit(1)).alias("n"))
+    hosts = table(spark, sf_dir, "pages").groupBy(page_host().alias("host")).agg(F.count(F.lit(1)).alias("n"))
     return [r["host"] for r in hosts.orderBy(F.desc("n"), "host").limit(n).collect()]
 
 
@@ -228,7 +230,7 @@ _top_hosts = "SELECT regexp_extract(url, '://([^/?#]*)', 1) AS h FROM pages GROU
 
 def _host_patterns(s, d, place: int):
     host = largest_hosts(s, d, 2)[place]
-    return mine(html.html_trees(table(s, d, "pages").filter(_host == host)), "0.02", "occ", "full", 3).result.select("code")
+    return mine(html.html_trees(table(s, d, "pages").filter(page_host() == host)), "0.02", "occ", "full", 3).result.select("code")
 
 
 def _host_sql(place: int) -> str:
