@@ -100,6 +100,8 @@ def features(word: str) -> list[str]:
         out.append("assign")
     if re.fullmatch(r"(?i)(password|passwd|pwd|secret|token|api_?key|apikey|=|:)[=:]?", core):
         out.append("keyword")
+    if m := re.fullmatch(r"[\[(](at|dot)[\])]", word):
+        out += ["spelled", "spelled:" + m[1]]
     if "@" in core:
         out.append("at")
     if core in ("", "+"):
