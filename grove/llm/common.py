@@ -11,13 +11,16 @@ from pyspark.sql import functions as F
 #: White space that separates words everywhere in this subpackage.
 SPACE = r"[\x20\x09-\x0D]+"
 
+#: By application, the temporary folder where no shared one is named.
+_OWN: dict[str, str | None] = {}
+
 
 def scratch_root(spark: SparkSession) -> str:
     """The shared folder for intermediate tables: ``spark.checkpoint.dir``; a temporary folder only where that is unset."""
-    root = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getConf().get("spark.checkpoint.dir")
+    root = spark.sparkContext.getConf().get("spark.checkpoint.dir") or spark.conf.get("spark.checkpoint.dir", None)
     if not root:
-        root = "file://" + tempfile.mkdtemp(prefix="grove-scratch-")
-        spark.conf.set("spark.checkpoint.dir", root)
+        root = _OWN.setdefault(spark.sparkContext.applicationId, None) or "file://" + tempfile.mkdtemp(prefix="grove-scratch-")
+        _OWN[spark.sparkContext.applicationId] = root
     return root.rstrip("/")
 
 
