@@ -103,7 +103,7 @@ def quality_rules(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text
     meet documents in a join that Spark may broadcast or split by size.
     """
     measures = materialize(base_measures(docs, id_col, text_col, host_col), "measures")
-    rates = host_rates(measures).select("host", "host_rate")
+    rates = materialize(host_rates(measures).select("host", "host_rate"), "rates")  # of known size, so that few hosts need no shuffle
     joined = measures.join(rates, "host", "left")
     kept = ~F.col("base_failed") & F.coalesce(F.col("host_rate") <= max_host_rate, F.lit(True))
     return joined.select(id_col, "n_words", "word_chars", "n_symbols", "n_dup_lines", "n_repeat_words", "base_failed", kept.alias("kept"), "host_rate")
