@@ -7,7 +7,7 @@ from pyspark.sql import functions as F
 
 from grove.functions.pattern import Pattern, all_patterns
 from grove.operators.levelwise import MiningRun
-from grove.operators.match import document_occurrences
+from grove.operators.match import grow_all
 
 
 def maximal_patterns(run: MiningRun, kind: str = "enumeration") -> DataFrame:
@@ -56,14 +56,18 @@ def diff(result: DataFrame, expected: DataFrame) -> DataFrame:
     return both.withColumn("side", side).filter("side IS NOT NULL").select("code", "side", "got", "want")
 
 
-def optimized_patterns(nodes: DataFrame, run: MiningRun, classes: DataFrame, top: int = 20, max_tested: int = 50) -> DataFrame:
-    """Frequent patterns by information gain about ``classes(doc_id, y)`` with y 0 or 1; the ``max_tested`` most frequent."""
-    tested = sorted(run.patterns, key=lambda f: (-f.doc_count, f.pattern.code))[:max_tested]
-    parts = [document_occurrences(nodes, f.pattern).join(classes, "doc_id").agg(F.lit(f.pattern.code).alias("code"), F.count(F.lit(1)).alias("n1"), F.coalesce(F.sum("y"), F.lit(0)).alias("k1")) for f in tested]
+def optimized_patterns(nodes: DataFrame, run: MiningRun, classes: DataFrame, top: int = 20) -> DataFrame:
+    """The ``top`` of all frequent patterns by information gain about ``classes(doc_id, y)`` with y 0 or 1.
+
+    All patterns are grown together, a level at a time, and only one pair of counts for each comes to the driver.
+    """
+    spark, found = nodes.sparkSession, []
+    for level, occ in grow_all(nodes, [f.pattern for f in run.patterns]):
+        by_class = occ.select("doc_id", "pattern_id").distinct().join(classes, "doc_id").groupBy("pattern_id").agg(F.count(F.lit(1)).alias("n1"), F.sum("y").alias("k1"))
+        got = {r["pattern_id"]: (r["n1"], int(r["k1"] or 0)) for r in by_class.collect()}
+        found += [(t.code, *got.get(i, (0, 0))) for i, t in level.items()]
+    table = spark.createDataFrame(found, "code string, n1 long, k1 long")
     total = classes.join(nodes.select("doc_id").distinct(), "doc_id", "left_semi").agg(F.count(F.lit(1)).alias("n"), F.sum("y").alias("k"))
-    table = parts[0]
-    for p in parts[1:]:
-        table = table.union(p)
 
     def entropy(k, n):
         q = k / n

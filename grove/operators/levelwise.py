@@ -13,11 +13,14 @@ from pyspark.sql import functions as F
 
 from grove.functions.pattern import Pattern
 from grove.operators.expand import VARIANTS, Variant, children_of, count_level, expand_level
-from grove.operators.support import Totals, label_counts, min_count, totals
+from grove.operators.support import Totals, label_counts, largest_document, min_count, totals
 
 RESULT = "code string, size int, occ_count long, doc_count long, occ_freq double, doc_freq double"
 STAGES = "variant string, k int, candidates long, frequent long, occ_rows long, avg_occ double, sibling_visits long, generated long, seconds double"
 FREQUENT = "pattern_id long, pred_id long, p int, label string"
+LAYOUTS = ("auto", "document", "anchor")
+#: Nodes of one document above which it may be split over tasks.
+SPLIT_ABOVE = 2_000_000
 
 
 class TooManyPatterns(RuntimeError):
@@ -43,6 +46,7 @@ class MiningRun:
     patterns: list[Found] = field(default_factory=list)
     stages: list[tuple] = field(default_factory=list)
     complete: bool = True
+    layout: str = "document"
 
     @property
     def result(self) -> DataFrame:
@@ -99,7 +103,7 @@ class _State:
 def mine(
     nodes: DataFrame, sigma, measure: str = "occ", variant: str | Variant = "full", max_size: int | None = None,
     max_patterns: int = 100_000, count_virtual_root: bool = True, storage: str = "cache", partitions: int | None = None,
-    n_docs: int | None = None,
+    n_docs: int | None = None, layout: str = "auto", split_above: int = SPLIT_ABOVE,
 ) -> MiningRun:
     """Every pattern whose frequency is at least ``sigma``, with its exact counts.
 
@@ -109,7 +113,15 @@ def mine(
 
     Nodes are partitioned by document once; anchors, scans and per-document counts keep that partitioning, and what
     crosses the network after it is one partial count for each candidate and task.
+
+    That is ``layout="document"``, where a document is the unit of work. In ``layout="anchor"`` nodes are spread by
+    themselves, unique anchors are aggregated before they move and scans meet in a join on (document, anchor) that may be
+    split at run time, so neither a giant document nor a very wide node has to fit a task; each level then costs two
+    shuffles. ``auto`` starts by document and goes over to anchors if some document has more than ``split_above`` nodes
+    and more than four times a partition's fair share. The answer is the same.
     """
+    if layout not in LAYOUTS:
+        raise ValueError(f"layout must be one of {LAYOUTS}")
     name = variant if isinstance(variant, str) else "custom"
     how = VARIANTS[variant] if isinstance(variant, str) else variant
     spark = nodes.sparkSession
@@ -117,12 +129,17 @@ def mine(
     state = _State(spark, storage)
     with settings(spark, **keep_doc):
         n = partitions or int(spark.conf.get("spark.sql.shuffle.partitions"))
-        slim = nodes.select("doc_id", "pre", "parent", "label", "path").repartition(n, "doc_id")
-        slim = state.keep(slim)
-        total = totals(slim, count_virtual_root)
-        total = Totals(total.nodes, n_docs or total.docs)
-        run = MiningRun(spark, total, min_count(sigma, total.of(measure)))
+        slim = nodes.select("doc_id", "pre", "parent", "label", "path")
+        slim = state.keep(slim.repartition(n) if layout == "anchor" else slim.repartition(n, "doc_id"))
         try:
+            total = totals(slim, count_virtual_root)
+            if layout == "auto":
+                giant = max(split_above, 4 * total.nodes // n)
+                layout = "anchor" if (largest_document(slim) if total.nodes > giant else 0) > giant else "document"
+                if layout == "anchor":
+                    slim = state.keep(slim.repartition(n))
+            total = Totals(total.nodes, n_docs or total.docs)
+            run = MiningRun(spark, total, min_count(sigma, total.of(measure)), layout=layout)
             _levels(run, slim, state, how, name, measure, max_size, max_patterns, n)
         finally:
             state.drop()
@@ -146,7 +163,8 @@ def _levels(run: MiningRun, nodes: DataFrame, state: _State, how: Variant, name:
     children = children_of(nodes)
     if how.prune_labels:
         children = children.join(F.broadcast(_labels(spark, level)), "label", "left_semi")
-    children = state.keep(children.repartition(n, "doc_id"))
+    # spread by nothing in the anchor layout, so that each level's join shuffles both sides and can split a hot key
+    children = state.keep(children.repartition(n) if run.layout == "anchor" else children.repartition(n, "doc_id"))
     ids = spark.createDataFrame([(i, f.pattern.nodes[0][1]) for i, f in level], "pattern_id long, label string")
     occ = nodes.join(F.broadcast(ids), "label").select("pattern_id", "doc_id", F.array("pre").alias("path"))
     k = 1

@@ -2,11 +2,14 @@
 
 from __future__ import annotations
 
+from collections.abc import Iterator
+
+from pyspark import StorageLevel
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from grove.functions.pattern import Pattern
-from grove.operators.expand import children_of
+from grove.operators.expand import VARIANTS, children_of, expand_level
 from grove.operators.support import Totals
 
 
@@ -28,6 +31,54 @@ def rightmost_occurrences(nodes: DataFrame, pattern: Pattern) -> DataFrame:
     return occ
 
 
+def grow_all(nodes: DataFrame, patterns: list[Pattern]) -> Iterator[tuple[dict[int, Pattern], DataFrame]]:
+    """Many patterns at once, one level a step: the patterns of that size by number, and ``(pattern_id, doc_id, path)``.
+
+    Patterns that share a predecessor share its list, so a level costs one join however many patterns it has. A level's
+    table is kept until the next but one is asked for.
+    """
+    spark = nodes.sparkSession
+    every = {Pattern(t.nodes[:k]) for t in patterns for k in range(1, t.size + 1)}
+    by_size: dict[int, list[Pattern]] = {}
+    for t in sorted(every, key=lambda t: t.code):
+        by_size.setdefault(t.size, []).append(t)
+    labels = spark.createDataFrame(sorted({(x,) for t in every for _, x in t.nodes}), "label string")
+    children = children_of(nodes).join(F.broadcast(labels), "label", "left_semi").persist(StorageLevel.MEMORY_AND_DISK)
+    kept, number = [children], {}
+    try:
+        for size in sorted(by_size):
+            level = by_size[size]
+            if size == 1:
+                ids = spark.createDataFrame([(i, t.nodes[0][1]) for i, t in enumerate(level)], "pattern_id long, label string")
+                occ = nodes.join(F.broadcast(ids), "label").select("pattern_id", "doc_id", F.array("pre").alias("path"))
+            else:
+                steps = [(i, number[t.predecessor()], *t.steps()[-1]) for i, t in enumerate(level)]
+                ids = spark.createDataFrame(steps, "pattern_id long, pred_id long, p int, label string")
+                grown = expand_level(occ, children, VARIANTS["full"]).withColumnRenamed("pattern_id", "pred_id")
+                occ = grown.join(F.broadcast(ids), ["pred_id", "p", "label"]).select("pattern_id", "doc_id", "path")
+            occ = occ.persist(StorageLevel.MEMORY_AND_DISK)
+            kept.append(occ)
+            number = {t: i for i, t in enumerate(level)}
+            yield dict(enumerate(level)), occ
+            if len(kept) > 3:
+                kept.pop(1).unpersist()
+    finally:
+        for df in kept:
+            df.unpersist()
+
+
+def count_all(nodes: DataFrame, patterns: list[Pattern]) -> dict[str, tuple[int, int]]:
+    """By code, the distinct roots and the documents of each of the patterns."""
+    out = {t.code: (0, 0) for t in patterns}
+    for level, occ in grow_all(nodes, patterns):
+        roots = occ.groupBy("doc_id", "pattern_id", F.col("path")[0].alias("root")).agg(F.count(F.lit(1)).alias("n"))
+        docs = roots.groupBy("doc_id", "pattern_id").agg(F.count(F.lit(1)).alias("n"))
+        for r in docs.groupBy("pattern_id").agg(F.sum("n").alias("occ"), F.count(F.lit(1)).alias("doc")).collect():
+            if (code := level[r["pattern_id"]].code) in out:
+                out[code] = (r["occ"], r["doc"])
+    return out
+
+
 def root_occurrences(nodes: DataFrame, pattern: Pattern) -> DataFrame:
     return rightmost_occurrences(nodes, pattern).select("doc_id", F.col("path")[0].alias("root")).distinct()
 

@@ -29,6 +29,11 @@ def totals(nodes: DataFrame, count_virtual_root: bool = True) -> Totals:
     return Totals(r["n"] + bool(count_virtual_root), r["d"])
 
 
+def largest_document(nodes: DataFrame) -> int:
+    """The number of nodes of the largest document; one partial count for each document and task crosses the network."""
+    return nodes.groupBy("doc_id").agg(F.count(F.lit(1)).alias("n")).agg(F.max("n")).first()[0] or 0
+
+
 def min_count(sigma, total: int) -> int:
     """The least count that is a share ``sigma`` of ``total``, in exact arithmetic on sigma as it is written."""
     share = Fraction(str(sigma))

@@ -149,6 +149,29 @@ def test_partitions_ids_and_storage_change_nothing(spark):
     assert key(a) == key(b)
 
 
+@pytest.mark.parametrize("variant", ["basic", "full"])
+def test_layouts_agree_and_giants_are_split(spark, variant):
+    trees = random_trees(7) | {99: ("A", [("B", ["A", "B"])] * 60)}
+    nodes = trees_from_literals(spark, trees)
+    by_doc = mine(nodes, "0.05", "occ", variant, 3, layout="document")
+    spread = mine(nodes, "0.05", "occ", variant, 3, layout="anchor")
+    auto = mine(nodes, "0.05", "occ", variant, 3, partitions=16, split_above=50)
+    assert key(by_doc) == key(spread) == key(auto)
+    assert (by_doc.layout, spread.layout, auto.layout) == ("document", "anchor", "anchor")
+    assert mine(nodes, "0.05", "occ", variant, 2).layout == "document"
+    with pytest.raises(ValueError):
+        mine(nodes, "0.05", layout="other")
+
+
+def test_many_patterns_at_once(spark):
+    nodes = trees_from_literals(spark, random_trees(2))
+    run = mine(nodes, "0.05", "occ", "full", 4)
+    counts = match.count_all(nodes, [f.pattern for f in run.patterns] + [Pattern.from_code("0:Z 1:A")])
+    assert counts == {f.pattern.code: (f.occ_count, f.doc_count) for f in run.patterns} | {"0:Z 1:A": (0, 0)}
+    some = [f.pattern for f in run.patterns if f.pattern.size == 3][:2]
+    assert match.count_all(nodes, some) == {t.code: counts[t.code] for t in some}
+
+
 def test_maximal_and_bound(spark):
     run = mine(trees_from_literals(spark, TOYS["toy1"]), "0.5", "doc")
     assert {r.code for r in analysis.maximal_patterns(run).collect()} == {"0:B", "0:A 1:C", "0:A 1:B", "0:C 1:B", "0:C 1:A 2:C"}
