@@ -5,12 +5,13 @@ from __future__ import annotations
 from pyspark.sql import Window
 from pyspark.sql import functions as F
 
-from grove.operators import special_cases
+from grove.functions.pattern import Pattern
+from grove.operators import match, special_cases
 from grove.operators.levelwise import mine
 from grove.plans import oracle as O
-from grove.plans.queries import RESULT, _top_hosts, add, largest_hosts, table, view
+from grove.plans.queries import FIXED, RESULT, _top_hosts, add, largest_hosts, mining, table, view
 from grove.plans.workloads import host_trees, sigma_sweep
-from grove.sources import html
+from grove.sources import html, markup, relational, sinks
 
 O.SEQUENCES["items"] = """SELECT l_orderkey AS doc_id, list_concat([{'d': 0, 'l': 'set'}], list({'d': 1, 'l': mode} ORDER BY mode)) AS s
     FROM (SELECT DISTINCT l_orderkey, l_returnflag || l_linestatus || (l_linenumber % 3) AS mode FROM lineitem) GROUP BY l_orderkey"""
@@ -80,3 +81,25 @@ add("props_values", lambda s, d: table(s, d, "events").select("event_id", F.from
     "SELECT json_keys(props)[1] AS key, count(*) AS n, sum(json_extract(props, '$.' || json_keys(props)[1])::BIGINT)::BIGINT AS total FROM events GROUP BY 1")
 add("attribute_labels", lambda s, d: html.html_trees(table(s, d, "pages"), attributes=True).groupBy("label").agg(F.count(F.lit(1)).alias("nodes")).filter("label LIKE '@%'"))
 add("pattern_json", lambda s, d: mine(view(s, d, "conv"), "0.5", "doc", "full", 3).result.select("code", F.get_json_object(F.to_json(F.struct("size", "doc_count")), "$.doc_count").cast("long").alias("doc_count")), f"{O.mined('conv', '0.5', 'doc', 3)} SELECT code, doc_count FROM f")
+
+
+# every variant at the lower threshold, where repeated anchors occur, and the layout that splits documents
+for _variant in ("per_label", "basic", "middle"):
+    add(f"mine_occ_{_variant}_pages_low", mining("pages", "0.01", "occ", _variant, 3), O.mine_sql("pages", "0.01", "occ", 3))
+for _variant in ("basic", "middle"):
+    add(f"mine_doc_{_variant}_pages", mining("pages", "0.5", "doc", _variant, 3), O.mine_sql("pages", "0.5", "doc", 3))
+add("mine_doc_basic_orders", mining("orders", "0.5", "doc", "basic", 3), O.mine_sql("orders", "0.5", "doc", 3))
+add("mine_occ_split_pages", lambda s, d: mine(view(s, d, "pages"), "0.02", "occ", "full", 4, layout="anchor").result.select(*RESULT), O.mine_sql("pages", "0.02", "occ", 4))
+
+
+def _many(s, d):
+    counts = match.count_all(view(s, d, "pages"), [Pattern.from_code(c) for c in FIXED.values()])
+    return s.createDataFrame([(c, occ, doc) for c, (occ, doc) in counts.items()], "code string, occ_count long, doc_count long")
+
+
+add("match_many_pages", _many, f"{O.with_nodes('pages')}, m AS ({O.matchings(4, 3)}), c AS ({O.COUNTS}) SELECT code, occ_count, doc_count FROM c WHERE code IN ({', '.join(repr(c) for c in FIXED.values())})")
+
+# the same trees by way of XML text
+add("xml_nodes", lambda s, d: markup.xml_trees(sinks.to_xml(relational.geo_trees(table(s, d, "region"), table(s, d, "nation"), table(s, d, "customer"))), "doc_id", "xml", decode_names=True).select("doc_id", "pre", "parent", "depth", "label", "sib", "last"), O.nodes_sql("geo"))
+add("tree_shapes", lambda s, d: view(s, d, "conv").groupBy("doc_id").agg(F.count(F.lit(1)).alias("nodes"), F.max("depth").alias("height"), F.count(F.when(F.col("first_child").isNull(), 1)).alias("leaves"), F.count_distinct("label").alias("labels")),
+    f"{O.with_nodes('conv')} SELECT doc_id, count(*) AS nodes, max(depth) AS height, count(*) FILTER (NOT EXISTS (SELECT 1 FROM nodes b WHERE b.doc_id = a.doc_id AND b.parent = a.pre)) AS leaves, count(DISTINCT raw) AS labels FROM nodes a GROUP BY doc_id")

@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import json
+import re
 from xml.etree import ElementTree
 
 from pyspark.sql import DataFrame
@@ -10,8 +11,19 @@ from pyspark.sql import DataFrame
 from grove.sources.nodes import trees_by_row
 
 
-def parse_xml(text: str | None, attributes: bool = False) -> list[tuple[str, int | None]]:
+def encode_name(label: str) -> str:
+    """A label as an XML name: what a name may not have, and ``_x``, becomes ``_xHHHH_``."""
+    out = re.sub(r"[^A-Za-z0-9._-]|_(?=x)", lambda m: f"_x{ord(m[0]):04X}_", label)
+    return out if re.match(r"[A-Za-z_]", out) else (f"_x{ord(out[0]):04X}_{out[1:]}" if out else "_x_")
+
+
+def decode_name(name: str) -> str:
+    return "" if name == "_x_" else re.sub(r"_x([0-9A-F]{4,6})_", lambda m: chr(int(m[1], 16)), name)
+
+
+def parse_xml(text: str | None, attributes: bool = False, decode_names: bool = False) -> list[tuple[str, int | None]]:
     """Elements, ``#text`` for text that is not blank, and ``@name`` for attributes if asked for."""
+    name = decode_name if decode_names else str
     out: list[tuple[str, int | None]] = []
     if not text or not text.strip():
         return out
@@ -21,7 +33,7 @@ def parse_xml(text: str | None, attributes: bool = False) -> list[tuple[str, int
         if element is None:
             out.append(("#text", parent))
             continue
-        out.append((element.tag.rsplit("}", 1)[-1], parent))
+        out.append((name(element.tag.rsplit("}", 1)[-1]), parent))
         me = len(out) - 1
         if attributes:
             out += [("@" + a.rsplit("}", 1)[-1], me) for a in sorted(element.attrib)]
@@ -58,8 +70,8 @@ def parse_json(text: str | None, root: str = "object") -> list[tuple[str, int |
     return out
 
 
-def xml_trees(rows: DataFrame, id_col: str, xml_col: str, attributes: bool = False) -> DataFrame:
-    return trees_by_row(rows, lambda x: parse_xml(x, attributes), id_col, xml_col)
+def xml_trees(rows: DataFrame, id_col: str, xml_col: str, attributes: bool = False, decode_names: bool = False) -> DataFrame:
+    return trees_by_row(rows, lambda x: parse_xml(x, attributes, decode_names), id_col, xml_col)
 
 
 def json_trees(rows: DataFrame, id_col: str, json_col: str, root: str = "object") -> DataFrame:

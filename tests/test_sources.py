@@ -1,6 +1,6 @@
 import pytest
 
-from grove.sources import html, markup, nodes, relational
+from grove.sources import html, markup, nodes, relational, sinks
 
 
 def nested(opened):
@@ -42,6 +42,15 @@ def test_three_syntaxes_give_one_tree():
     assert markup.parse_json(None) == [] and markup.parse_xml("") == []
 
 
+def test_xml_round_trip_keeps_any_label(spark):
+    for label in ("a b", "1x", "_x0041_", "x:y", "", "ünï", "-", "p", "_a", "@id"):
+        assert markup.decode_name(markup.encode_name(label)) == label
+    trees = nodes.trees_from_literals(spark, {1: ("MIDDLE EAST", ["a:1", ("b", ["#text"]), "a:1"]), 2: "9"})
+    again = markup.xml_trees(sinks.to_xml(trees), "doc_id", "xml", decode_names=True)
+    assert sorted(map(tuple, again.collect())) == sorted(map(tuple, trees.collect()))
+    assert sinks.to_xml(trees.limit(0)).count() == 0
+
+
 def test_numbering(spark):
     got = nodes.trees_from_literals(spark, {1: ("r", ["a", ("b", ["c"]), "a"]), 2: ["x", "y"]})
     rows = {(r.doc_id, r.pre): r for r in got.collect()}
