@@ -7,9 +7,10 @@ Jaccard similarity. Every shingle is a Poisson process of arrivals, at a rate of
 signature; a component keeps the shingle that arrives first, and a shingle stops when its next arrival is later than
 every component's present first. Two texts agree in a component with probability J.
 
-Signatures are banded. The members of a band's bucket are compared by signature in bounded blocks, and each block gives a
-spanning forest of its likely pairs, so that no group's pairs are all emitted. Forests join into families; a family's
-texts are then compared exactly, again in bounded blocks, and the links found exactly join into classes.
+Signatures are banded. The members of a band's bucket are compared by signature, and the bucket gives a spanning forest of
+its likely pairs, so that no group's pairs are all emitted; a bucket too large for one task is joined as it stands.
+Forests join into families; a family's texts are then compared exactly, large families block against block until every
+pair that is not in one class has been met, and the links found exactly join into classes.
 """
 
 from __future__ import annotations
@@ -34,6 +35,8 @@ LIKELY = 0.69
 BLOCK = 1000
 #: In groups of more blocks than one, the members that share most buckets are compared with every block.
 HUBS = 16
+#: What rounding may take from a bound.
+SLACK = 1e-4
 
 _M1, _M2, _STEP = np.uint64(0xBF58476D1CE4E5B9), np.uint64(0x94D049BB133111EB), np.uint64(0x9E3779B97F4A7C15)
 _MULTIPLY = np.uint64(0x100000001B3)
@@ -104,9 +107,63 @@ def similarity(x: tuple[np.ndarray, np.ndarray], y: tuple[np.ndarray, np.ndarray
     return float((1 / ((above + only_x) / a + (below + only_y) / b)).sum())
 
 
+def _masses(xs: list, ys: list) -> np.ndarray:
+    """``m[i, j]``: the share of the weight of ``xs[i]`` that lies on shingles of ``ys[j]``."""
+    nx, ny = len(xs), len(ys)
+    hx, hy = np.concatenate([h for h, _ in xs]), np.concatenate([h for h, _ in ys])
+    wx = np.concatenate([w / w.sum() if len(w) else w for _, w in xs])
+    ix, iy = np.repeat(np.arange(nx), [len(h) for h, _ in xs]), np.repeat(np.arange(ny), [len(h) for h, _ in ys])
+    both = np.intersect1d(hx, hy)
+    out = np.zeros((nx, ny))
+    if not len(both):
+        return out
+    cx, cy = np.searchsorted(both, hx), np.searchsorted(both, hy)
+    inx, iny = both[np.minimum(cx, len(both) - 1)] == hx, both[np.minimum(cy, len(both) - 1)] == hy
+    cx, wx, ix, cy, iy = cx[inx], wx[inx], ix[inx], cy[iny], iy[iny]
+    ox, oy = np.argsort(cx, kind="stable"), np.argsort(cy, kind="stable")
+    cx, wx, ix, cy, iy = cx[ox], wx[ox], ix[ox], cy[oy], iy[oy]
+    dx, dy = np.bincount(cx, minlength=len(both)), np.bincount(cy, minlength=len(both))
+    # common shingles as columns of dense products, rare ones pair by pair
+    dense = dx * dy > max(64, nx * ny // 200)
+    place = np.cumsum(dense) - 1
+    for lo in range(0, int(dense.sum()), 512):
+        a = dense[cx] & (place[cx] >= lo) & (place[cx] < lo + 512)
+        b = dense[cy] & (place[cy] >= lo) & (place[cy] < lo + 512)
+        left, right = np.zeros((nx, 512), np.float32), np.zeros((ny, 512), np.float32)
+        left[ix[a], place[cx[a]] - lo] = wx[a]
+        right[iy[b], place[cy[b]] - lo] = 1
+        out += left @ right.T
+    start = np.cumsum(dy) - dy
+    rare = np.flatnonzero(~dense[cx])
+    ends = np.cumsum(dy[cx[rare]])
+    flat = out.reshape(-1)
+    lo = 0
+    while lo < len(rare):
+        hi = max(lo + 1, int(np.searchsorted(ends, (ends[lo - 1] if lo else 0) + 2_000_000, "right")))
+        part = rare[lo:hi]
+        times = dy[cx[part]]
+        at = np.arange(times.sum()) - np.repeat(np.cumsum(times) - times, times) + np.repeat(start[cx[part]], times)
+        flat += np.bincount(np.repeat(ix[part], times) * ny + iy[at], np.repeat(wx[part], times), nx * ny)
+        lo = hi
+    return out
+
+
+def _bounds(xs: list, ys: list | None = None) -> np.ndarray:
+    """Upper bounds of the similarities of ``xs`` with ``ys``, or with one another; exact where weights are equal.
+
+    With shares p and q of the two weights on shared shingles, J is at most 1 / (1 / p + 1 / q - 1): each shared d gives
+    at most 1 / (1 / p_d + (1 - q) / q_d), a concave form that grows when it is added up.
+    """
+    p = _masses(xs, xs if ys is None else ys)
+    q = p.T if ys is None else _masses(ys, xs).T
+    with np.errstate(divide="ignore"):
+        return np.where((p > 0) & (q > 0), 1 / (1 / p + 1 / q - 1), 0).astype(np.float32)
+
+
 def _forest(agree: np.ndarray, least: float, root: np.ndarray | None = None, exact=None) -> list[tuple[int, int]]:
     """Edges of a spanning forest of the pairs with ``agree`` of ``least``, most alike first; ``exact`` may refuse a pair."""
     k = len(agree)
+    groups = k if root is None else len(np.unique(root))
     root = np.arange(k) if root is None else root
 
     def find(i: int) -> int:
@@ -119,7 +176,6 @@ def _forest(agree: np.ndarray, least: float, root: np.ndarray | None = None, exa
     edges = []
     order = np.argsort(-agree[i, j], kind="stable")
     i, j = i[order], j[order]
-    groups = k
     lo = 0
     while lo < len(i) and groups > 1:
         part = slice(lo, lo + 4096)
@@ -177,13 +233,13 @@ def _sign(docs: DataFrame) -> DataFrame:
 
 
 def _likely_pairs(members: DataFrame) -> DataFrame:
-    """``(a, b)`` from ``(bucket, block, id, sig)``: spanning forests of likely pairs of each bucket's blocks."""
+    """``(a, b)`` from ``(bucket, id, sig)``: spanning forests of the likely pairs of each bucket."""
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for frame in _runs(batches, ["bucket", "block"]):
+        for frame in _runs(batches, ["bucket"]):
             ids = frame["id"].to_numpy()
             sig = np.frombuffer(b"".join(frame["sig"]), np.uint8).reshape(len(frame), COMPONENTS)
-            cuts = _slices(frame, ["bucket", "block"])
+            cuts = _slices(frame, ["bucket"])
             two = np.array([a for a, b in cuts if b - a == 2], int)
             out = []
             if len(two):
@@ -229,6 +285,64 @@ def _exact_links(texts: DataFrame) -> DataFrame:
     return texts.mapInPandas(run, "a long, b long")
 
 
+def _links_between(texts: DataFrame) -> DataFrame:
+    """``(a, b)`` from ``(family, task, side, id, root, text)``: links that join different roots across a task's two sides.
+
+    A task with one side only compares that side with itself. Every pair whose bound allows it is tried exactly, unless
+    its ends are joined by then.
+    """
+
+    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for frame in _runs(batches, ["family", "task"]):
+            ids, out = frame["id"].to_numpy(), []
+            for a, b in _slices(frame, ["family", "task"]):
+                sets = [shingles(t) for t in frame["text"].iloc[a:b]]
+                cut = int((frame["side"].iloc[a:b] == 0).sum())
+                bound = np.zeros((b - a, b - a), np.float32)
+                if 0 < cut < b - a:
+                    bound[:cut, cut:] = _bounds(sets[:cut], sets[cut:])
+                else:
+                    bound[:] = _bounds(sets)
+                _, first, own = np.unique(frame["root"].iloc[a:b], return_index=True, return_inverse=True)
+                root = first[own]
+                bound[root[:, None] == root[None, :]] = 0
+                test = lambda i, j, sets=sets: similarity(sets[i], sets[j]) >= SIMILARITY
+                out += [(ids[a + i], ids[a + j]) for i, j in _forest(bound, SIMILARITY - SLACK, root, test)]
+            yield pd.DataFrame(out, columns=["a", "b"], dtype="int64")
+
+    return texts.mapInPandas(run, "a long, b long")
+
+
+def _rest_tasks(families: DataFrame, links: DataFrame, size: int) -> DataFrame | None:
+    """``(family, task, side, id, root)``: what is still to be compared in families of more than ``size`` members.
+
+    ``root`` is the class by the ``links`` found so far. The members outside a family's largest class are dealt into
+    blocks of half of ``size``, as are those inside; every block of the former is a task with itself, with every other of
+    them and with every block of the latter. So each pair that is not yet in one class meets in some task.
+    """
+    large = families.groupBy("family").agg(F.count(F.lit(1)).alias("n")).filter(F.col("n") > size).select("family")
+    large = materialize(families.join(large, "family").select("family", "id"), "large")
+    if large.isEmpty():
+        return None
+    half = max(1, size // 2)
+    found = connected_components(links)
+    at = large.join(found, "id", "left").select("family", "id", F.coalesce("root", "id").alias("root"))
+    sizes = at.groupBy("family", "root").agg(F.count(F.lit(1)).alias("n"))
+    main = sizes.groupBy("family").agg(F.max_by("root", F.struct("n", "root")).alias("main"), F.max("n").alias("inside"), F.sum("n").alias("n"))
+    blocks = lambda n: F.ceil(n / half).cast("long")
+    main = main.filter("inside < n").select("family", "main", blocks(F.col("n") - F.col("inside")).alias("rests"), blocks(F.col("inside")).alias("mains"))
+    at = at.join(main, "family")
+    deal = lambda n: F.pmod(F.xxhash64("id", "family", F.lit("rest")), F.col(n))
+    own, other, lo, hi = (F.col(c) for c in ("own", "other", "lo", "hi"))
+    outside = at.filter("root <> main").withColumn("own", deal("rests"))
+    outside = outside.withColumn("other", F.explode(F.sequence(F.lit(0).cast("long"), F.col("rests") + F.col("mains") - 1)))
+    outside = outside.withColumn("lo", F.least(own, other)).withColumn("hi", F.greatest(own, other)).withColumn("side", (lo < own).cast("int"))
+    inside = at.filter("root = main").withColumn("own", deal("mains") + F.col("rests")).withColumn("lo", F.explode(F.sequence(F.lit(0).cast("long"), F.col("rests") - 1)))
+    inside = inside.withColumn("hi", own).withColumn("side", F.lit(1))
+    shape = ["family", (lo * (F.col("rests") + F.col("mains")) + hi).alias("task"), "side", "id", "root"]
+    return materialize(outside.select(*shape).union(inside.select(*shape)), "rest")
+
+
 def _checked(pairs: DataFrame) -> DataFrame:
     """The pairs of ``(a, b, text_a, text_b)`` that are similar."""
 
@@ -270,8 +384,9 @@ def near_classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     read.
 
     Equal texts are joined first, by digest and grouped minimum, so copies cost one signature each and nothing more.
-    What is compared in one task is bounded by ``block``; in larger groups the most popular members meet every block,
-    and every likely pair between blocks is checked by itself.
+    What is compared in one task is bounded by ``block``. A bucket of more texts is taken into one family whole. A larger
+    family is first compared in blocks, where its most popular members meet every block; then every block of members
+    outside its largest class is compared with every block, so no pair of a family is left out.
     """
     spark = docs.sparkSession
     n = int(spark.conf.get("spark.sql.shuffle.partitions"))
@@ -285,11 +400,13 @@ def near_classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     shared = buckets.withColumn("n", F.count(F.lit(1)).over(Window.partitionBy("bucket"))).filter("n > 1")
     shared = materialize(shared, "buckets")
     popular = materialize(shared.groupBy("id").agg(F.sum("n").alias("pop")), "popular")
-    members = _blocked(shared.select("bucket", "id"), "bucket", popular, block, hubs)
+    members = shared.filter(F.col("n") <= block).select("bucket", "id")
+    wide = shared.filter(F.col("n") > block)
+    wide = wide.join(wide.groupBy("bucket").agg(F.min("id").alias("a")), "bucket").select("a", F.col("id").alias("b")).filter("a < b")
     wanted = worded.join(popular.select("id"), "id", "left_semi").groupBy("id").agg(F.first("sig").alias("sig"))
-    members = members.join(wanted, "id").select("bucket", "block", "id", "sig")
-    members = members.repartition(n, "bucket", "block").sortWithinPartitions("bucket", "block", "id")
-    likely = materialize(_likely_pairs(members).distinct(), "likely")
+    members = members.join(wanted, "id").select("bucket", "id", "sig")
+    members = members.repartition(n, "bucket").sortWithinPartitions("bucket", "id")
+    likely = materialize(_likely_pairs(members).union(wide).distinct(), "likely")
 
     families = materialize(connected_components(likely).withColumnRenamed("root", "family"), "families")
     blocked = materialize(_blocked(families, "family", popular, block, hubs), "blocks")
@@ -301,6 +418,11 @@ def near_classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     across = materialize(across.filter(~F.arrays_overlap("x", "y")).select("a", "b"), "across")
     pairs = across.join(kept.select(F.col("id").alias("a"), F.col("text").alias("text_a")), "a").join(kept.select(F.col("id").alias("b"), F.col("text").alias("text_b")), "b")
     links = materialize(_exact_links(texts).union(_checked(pairs.select("a", "b", "text_a", "text_b"))), "exact")
+    rest = _rest_tasks(families, links, block)
+    if rest is not None:
+        rest = rest.join(kept.select("id", "text"), "id").select("family", "task", "side", "id", "root", "text")
+        rest = rest.repartition(n, "family", "task").sortWithinPartitions("family", "task", "side", "id")
+        links = links.union(materialize(_links_between(rest), "between"))
 
     named = signed.select("id", "key").join(copies, "key")
     repeated = signed.groupBy("id").agg(F.count_distinct("key").alias("k")).filter("k > 1").select("id")

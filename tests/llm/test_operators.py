@@ -136,6 +136,38 @@ def test_near_classes(spark, block):
         assert sorted(r.doc_id for r in kept.collect()) == sorted(set(classes_by_force(texts).values()))
 
 
+def template_texts(pairs, seed=11, change=30):
+    """Pages on one template that are about 0.78 alike, each with a true near copy just above 0.8."""
+    r = random.Random(seed)
+    template = words(r, 350, 5000)
+    out = []
+    for i in range(pairs):
+        own = [f"own{i}x{k}" for k in range(50)]
+        out.append(template + " " + " ".join(own))
+        out.append(template + " " + " ".join(own[: 50 - change] + [f"copy{i}x{k}" for k in range(change)]))
+    r.shuffle(out)
+    return out
+
+
+def test_bounds_hold_and_are_exact_for_equal_weights():
+    r = random.Random(6)
+    texts = [words(r, r.randrange(3, 60), 12) for _ in range(40)] + [words(r, 80, 5000)] * 2 + template_texts(12) + [""]
+    sets = [near_dedup.shingles(t, 2) for t in texts]
+    bound = near_dedup._bounds(sets)
+    assert np.allclose(bound, near_dedup._bounds(sets, sets))
+    for i, j in itertools.product(range(len(sets)), repeat=2):
+        exact = near_dedup.similarity(sets[i], sets[j])
+        assert exact <= bound[i, j] + 1e-5
+        if len(sets[i][0]) and len(sets[j][0]) and sets[i][1].max() == sets[j][1].max() == 1:
+            assert abs(exact - bound[i, j]) < 1e-5
+
+
+def test_pairs_between_blocks_of_a_template_are_found(spark):
+    texts = template_texts(150)
+    got = dict(near_dedup.near_classes(docs_of(spark, texts), block=30, hubs=2).collect())
+    assert got == classes_by_force(texts)
+
+
 def test_near_dedup_of_odd_tables(spark):
     df = spark.createDataFrame([(None, "a b", "en", "s", 3), (4, "x y z", "en", "s", 3), (4, "x y z", "en", "s", 3), (4, "other words", "en", "s", 3), (9, "x y z", None, None, None)], DOC)
     assert sorted(near_dedup.near_classes(df).collect(), key=str) == sorted([(None, None), (4, 4), (4, 4), (4, 4), (9, 4)], key=str)
