@@ -261,7 +261,11 @@ def _likely_pairs(members: DataFrame) -> DataFrame:
 
 
 def _exact_links(texts: DataFrame) -> DataFrame:
-    """``(a, b)`` from ``(family, block, id, text)``: links that span the classes of each block, by exact similarity."""
+    """``(a, b)`` from ``(family, block, id, text)``: links that span the classes of each block, by exact similarity.
+
+    Every pair whose bound allows it is tried, so a refused pair never hides another. Signature estimates only make
+    families; they decide no link.
+    """
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for frame in _runs(batches, ["family", "block"]):
@@ -271,15 +275,8 @@ def _exact_links(texts: DataFrame) -> DataFrame:
                     continue
                 sets = [shingles(t) for t in frame["text"].iloc[a:b]]
                 test = lambda i, j, sets=sets: similarity(sets[i], sets[j]) >= SIMILARITY
-                if b - a <= 12:
-                    agree = np.triu(np.ones((b - a, b - a), np.float32), 1)
-                else:
-                    sig = signatures(sets)
-                    small = (mix(sig) & np.uint64(0xFFFF)).astype(np.uint16)
-                    agree = np.zeros((b - a, b - a), np.float32)
-                    for c in range(b - a):
-                        agree[c, c + 1 :] = (small[c + 1 :] == small[c]).mean(1)
-                out += [(ids[a + i], ids[a + j]) for i, j in _forest(agree, LIKELY, exact=test)]
+                bound = np.triu(_bounds(sets) if b - a > 12 else np.ones((b - a, b - a), np.float32), 1)
+                out += [(ids[a + i], ids[a + j]) for i, j in _forest(bound, SIMILARITY - SLACK, exact=test)]
             yield pd.DataFrame(out, columns=["a", "b"], dtype="int64")
 
     return texts.mapInPandas(run, "a long, b long")
@@ -343,17 +340,6 @@ def _rest_tasks(families: DataFrame, links: DataFrame, size: int) -> DataFrame |
     return materialize(outside.select(*shape).union(inside.select(*shape)), "rest")
 
 
-def _checked(pairs: DataFrame) -> DataFrame:
-    """The pairs of ``(a, b, text_a, text_b)`` that are similar."""
-
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for frame in batches:
-            keep = [similarity(shingles(x), shingles(y)) >= SIMILARITY for x, y in zip(frame["text_a"], frame["text_b"], strict=True)]
-            yield frame.loc[keep, ["a", "b"]]
-
-    return pairs.mapInPandas(run, "a long, b long")
-
-
 def _blocked(rows: DataFrame, key: str, popular: DataFrame, size: int, hubs: int) -> DataFrame:
     """``(key, id, block)``: groups of at most ``size`` rows are block 0; larger ones are dealt by a hash into such blocks.
 
@@ -413,11 +399,7 @@ def near_classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
     kept = base.join(families.select("id"), "id", "left_semi").dropDuplicates(["id", "key"])
     kept = materialize(kept, "texts")
     texts = kept.join(blocked, "id").select("family", "block", "id", "text").repartition(n, "family", "block").sortWithinPartitions("family", "block", "id")
-    home = blocked.groupBy("id").agg(F.collect_set("block").alias("at"))
-    across = likely.join(home.select(F.col("id").alias("a"), F.col("at").alias("x")), "a").join(home.select(F.col("id").alias("b"), F.col("at").alias("y")), "b")
-    across = materialize(across.filter(~F.arrays_overlap("x", "y")).select("a", "b"), "across")
-    pairs = across.join(kept.select(F.col("id").alias("a"), F.col("text").alias("text_a")), "a").join(kept.select(F.col("id").alias("b"), F.col("text").alias("text_b")), "b")
-    links = materialize(_exact_links(texts).union(_checked(pairs.select("a", "b", "text_a", "text_b"))), "exact")
+    links = materialize(_exact_links(texts), "exact")
     rest = _rest_tasks(families, links, block)
     if rest is not None:
         rest = rest.join(kept.select("id", "text"), "id").select("family", "task", "side", "id", "root", "text")

@@ -136,15 +136,15 @@ def test_near_classes(spark, block):
         assert sorted(r.doc_id for r in kept.collect()) == sorted(set(classes_by_force(texts).values()))
 
 
-def template_texts(pairs, seed=11, change=30):
+def template_texts(pairs, seed=11, tail=50, change=30):
     """Pages on one template that are about 0.78 alike, each with a true near copy just above 0.8."""
     r = random.Random(seed)
     template = words(r, 350, 5000)
     out = []
     for i in range(pairs):
-        own = [f"own{i}x{k}" for k in range(50)]
+        own = [f"own{i}x{k}" for k in range(tail)]
         out.append(template + " " + " ".join(own))
-        out.append(template + " " + " ".join(own[: 50 - change] + [f"copy{i}x{k}" for k in range(change)]))
+        out.append(template + " " + " ".join(own[: tail - change] + [f"copy{i}x{k}" for k in range(change)]))
     r.shuffle(out)
     return out
 
@@ -168,6 +168,12 @@ def test_pairs_between_blocks_of_a_template_are_found(spark):
     assert got == classes_by_force(texts)
 
 
+def test_pairs_hidden_by_higher_estimates_are_found(spark):
+    texts = template_texts(30, seed=1, tail=44, change=42)  # 0.797 alike, true pairs 0.806: estimates cannot tell them
+    got = dict(near_dedup.near_classes(docs_of(spark, texts), block=59, hubs=1).collect())
+    assert got == classes_by_force(texts)
+
+
 def test_near_dedup_of_odd_tables(spark):
     df = spark.createDataFrame([(None, "a b", "en", "s", 3), (4, "x y z", "en", "s", 3), (4, "x y z", "en", "s", 3), (4, "other words", "en", "s", 3), (9, "x y z", None, None, None)], DOC)
     assert sorted(near_dedup.near_classes(df).collect(), key=str) == sorted([(None, None), (4, 4), (4, 4), (4, 4), (9, 4)], key=str)
