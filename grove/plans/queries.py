@@ -52,7 +52,7 @@ def add(name: str, query: Query, sql: str | None = None) -> None:
         ORACLE_SQL[name] = sql
 
 
-def mining(view_name: str, sigma: str, measure: str, variant: str, max_size: int = 4) -> Query:
+def mining(view_name: str, sigma: str, measure: str, variant: str, max_size: int | None = 4) -> Query:
     return lambda spark, d: mine(view(spark, d, view_name), sigma, measure, variant, max_size).result.select(*RESULT)
 
 
@@ -88,6 +88,8 @@ for _variant in ("per_label", "basic", "middle", "full"):
     _k = _variant
     add(f"mine_occ_{_k}_pages", mining("pages", "0.02", "occ", _variant), O.mine_sql("pages", "0.02", "occ", 4))
     add(f"mine_doc_{_k}_conv", mining("conv", "0.5", "doc", _variant), O.mine_sql("conv", "0.5", "doc", 4))
+    # every size; SQL is kept for the queries of bounded size only
+    add(f"mine_doc_{_k}_conv_whole", mining("conv", "0.5", "doc", _variant, None))
 add("mine_occ_full_pages_low", mining("pages", "0.01", "occ", "full"), O.mine_sql("pages", "0.01", "occ", 4))
 add("mine_doc_full_pages", mining("pages", "0.5", "doc", "full", 3), O.mine_sql("pages", "0.5", "doc", 3))
 add("mine_doc_full_conv_low", mining("conv", "0.1", "doc", "full"), O.mine_sql("conv", "0.1", "doc", 4))

@@ -200,3 +200,11 @@ def test_no_exchange_between_scan_and_anchors(spark):
             return ("Exchange" in name) + sum(exchanges(kids_.apply(i)) for i in range(kids_.size()))
 
         assert exchanges(plan) == 0
+
+
+def test_whole_conversations_go_beyond_the_bounded_query(spark):
+    import __spark_entry__ as entry
+
+    got = entry.queries()["mine_doc_full_conv_whole"](spark, "/root/testdata/sf0.01").collect()
+    assert len(got) == 22 and max(r["size"] for r in got) == 6
+    assert [sum(r["size"] == k for r in got) for k in range(1, 6)] == [3, 2, 4, 7, 5]  # FIXTURES, T-CONV doc 50 %
