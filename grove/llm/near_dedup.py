@@ -383,7 +383,9 @@ def near_classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text"
 
     worded = signed.filter(F.size("bands") > 0).join(copies, (signed["key"] == copies["key"]) & (signed["id"] == copies["rep"]), "left_semi")
     buckets = worded.select("id", F.explode("bands").alias("bucket")).distinct()
-    shared = buckets.withColumn("n", F.count(F.lit(1)).over(Window.partitionBy("bucket"))).filter("n > 1")
+    # counted by partial sums and joined back: a bucket with any share of the rows is split by the join, not put in one task
+    sizes = buckets.groupBy("bucket").agg(F.count(F.lit(1)).alias("n")).filter("n > 1")
+    shared = buckets.join(sizes, "bucket").select("id", "bucket", "n")
     shared = materialize(shared, "buckets")
     popular = materialize(shared.groupBy("id").agg(F.sum("n").alias("pop")), "popular")
     members = shared.filter(F.col("n") <= block).select("bucket", "id")
