@@ -7,13 +7,14 @@ sorted hosts keeps the stack of the rules that are open at each host; the path p
 
 from __future__ import annotations
 
-from collections.abc import Iterator
 from dataclasses import dataclass
 
 import pandas as pd
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
+from grove.llm.common import materialize
+
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 
 
@@ -37,7 +38,7 @@ RULES = (
     Rule("block", "org", "/es/"),
 )
 
-#: Rules sent to every task at most; more are matched by a shuffled join on host suffixes.
+#: Rules sent to every task at once; larger sets are swept in several passes of that many.
 MAX_SENT_RULES = 200_000
 
 
@@ -56,14 +57,14 @@ def host_key(host: str) -> str:
     return ".".join(reversed(host.split("."))) + "."
 
 
-def sweep(hosts: pd.Series, paths: pd.Series, rules: list[Rule]) -> tuple[list, list]:
-    """Rule text and verdict (or None) for each URL; ``rules`` sorted by ``host_key``.
+def sweep(hosts: pd.Series, paths: pd.Series, rules: list[Rule]) -> list[Rule | None]:
+    """The rule that decides (or None) for each URL; ``rules`` sorted by ``host_key``.
 
     Both sides are walked in key order. A rule is pushed when its interval begins and popped when a key lies beyond it,
     so the stack holds exactly the rules whose host covers the present key, shortest host first.
     """
     keys = [host_key(h) for h in hosts]
-    names, verdicts = [None] * len(keys), [None] * len(keys)
+    found: list[Rule | None] = [None] * len(keys)
     stack: list[tuple[str, Rule]] = []
     starts = [(host_key(r.host), r) for r in rules]
     at = 0
@@ -77,10 +78,8 @@ def sweep(hosts: pd.Series, paths: pd.Series, rules: list[Rule]) -> tuple[list,
             at += 1
         while stack and not key.startswith(stack[-1][0]):
             stack.pop()
-        best = max((r for _, r in stack if path.startswith(r.path)), key=lambda r: (len(r.text), len(r.host), r.verdict == "block"), default=None)
-        if best is not None:
-            names[i], verdicts[i] = best.text, best.verdict
-    return names, verdicts
+        found[i] = max((r for _, r in stack if path.startswith(r.path)), key=lambda r: (len(r.text), len(r.host), r.verdict == "block"), default=None)
+    return found
 
 
 def judge_urls(pages: DataFrame, rules: tuple[Rule, ...] = RULES, id_col: str = "page_id", url_col: str = "url", default: str = "allow", max_sent: int = MAX_SENT_RULES) -> DataFrame:
@@ -88,39 +87,45 @@ def judge_urls(pages: DataFrame, rules: tuple[Rule, ...] = RULES, id_col: str =
 
     A rule fits its host and every subdomain if the URL's path starts with the rule's path. Longest means the length of
     host plus path, then the longer host, then block over allow. Null URLs and URLs without ``://`` have an empty host
-    and path, fit no rule and get ``default``. Repeated rows are judged one by one; an empty table gives an empty
-    result; further columns of ``pages`` are not read. Rows never move: each Arrow batch is sorted and swept in its own
-    task, so a host with any share of the rows is split as the input files are.
+    and path, fit no rule and get ``default``. Ids of any type and size, null too, stay as they are, since only hosts and
+    paths enter Python. Repeated rows are judged one by one; an empty table gives an empty result; further columns of
+    ``pages`` are not read. Rows never move: each Arrow batch is sorted and swept in its own task, so a host with any
+    share of the rows is split as the input files are. Of more than ``max_sent`` rules each run of so many, in key order,
+    is one pass; the best rule so far is stored between passes, so no task holds more rules than that.
     """
     for r in rules:
         if r.verdict not in ("allow", "block"):
             raise ValueError(f"unknown verdict {r.verdict!r}")
-    parsed = pages.select(F.col(id_col).alias(id_col), host_of(F.col(url_col)).alias("host"), path_of(F.col(url_col)).alias("path"))
-    if len(rules) > max_sent:
-        return _judge_by_suffix(parsed, rules, id_col, default)
     ordered = sorted(rules, key=lambda r: host_key(r.host))
+    now = pages.select(F.col(id_col).alias(id_col), host_of(F.col(url_col)).alias("host"), path_of(F.col(url_col)).alias("path"))
+    now = now.withColumn("_best", F.lit(None).cast(BEST))
+    for lo in range(0, max(len(ordered), 1), max_sent):
+        if lo:
+            now = materialize(now, "judged")
+        now = now.withColumn("_best", _better(F.col("_best"), _swept(ordered[lo : lo + max_sent])(F.col("host"), F.col("path"))))
+    return now.select(id_col, "host", "path", F.col("_best.rule").alias("rule"), F.coalesce("_best.verdict", F.lit(default)).alias("verdict"))
+
+
+#: A fitting rule in the order that decides: its length, its host's length, block over allow.
+BEST = "struct<size:int,host_size:int,verdict:string,rule:string>"
+
+
+def _swept(rules: list[Rule]):
+    """A column function from host and path to the best of ``rules``, swept by Arrow batch."""
+
+    @F.pandas_udf(BEST)
+    def best(hosts: pd.Series, paths: pd.Series) -> pd.DataFrame:
+        found = sweep(hosts, paths, rules)
+        rows = [(len(r.text), len(r.host), r.verdict, r.text) if r else (None,) * 4 for r in found]
+        out = pd.DataFrame(rows, columns=["size", "host_size", "verdict", "rule"])
+        return out.astype({"size": "Int32", "host_size": "Int32", "verdict": object, "rule": object})
+
+    return best
+
 
-    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
-        for batch in batches:
-            names, verdicts = sweep(batch["host"], batch["path"], ordered)
-            yield batch.assign(rule=pd.Series(names, index=batch.index, dtype=object), verdict=[v or default for v in verdicts])
-
-    kind = dict(parsed.dtypes)[id_col]
-    return parsed.mapInPandas(run, f"`{id_col}` {kind}, host string, path string, rule string, verdict string")
-
-
-def _judge_by_suffix(parsed: DataFrame, rules: tuple[Rule, ...], id_col: str, default: str) -> DataFrame:
-    """The same result for rule sets too large to send: distinct (host, path) pairs meet the rules by host suffix."""
-    spark = parsed.sparkSession
-    table = spark.createDataFrame([(r.host, r.path, r.text, r.verdict) for r in rules], "rule_host string, rule_path string, rule string, verdict string")
-    labels = F.split("host", r"\.")
-    suffixes = F.transform(F.sequence(F.lit(1), F.size(labels)), lambda i: F.array_join(F.slice(labels, i, F.size(labels)), "."))
-    places = parsed.select("host", "path").distinct()
-    met = places.withColumn("rule_host", F.explode(suffixes)).join(table, "rule_host").filter(F.col("path").startswith(F.col("rule_path")))
-    rank = F.struct(F.length("rule"), F.length("rule_host"), F.col("verdict"), F.col("rule"))
-    best = met.groupBy("host", "path").agg(F.max(rank).alias("_best"))
-    joined = parsed.join(best, ["host", "path"], "left")
-    return joined.select(id_col, "host", "path", F.col("_best.rule").alias("rule"), F.coalesce(F.col("_best.verdict"), F.lit(default)).alias("verdict"))
+def _better(a: Column, b: Column) -> Column:
+    """The larger of two fitting rules, either of which may be missing ("block" sorts after "allow")."""
+    return F.when(b["size"].isNull(), a).when(a["size"].isNull(), b).otherwise(F.greatest(a, b))
 
 
 def op3_url_filters(spark, sf_dir: str) -> DataFrame:
