@@ -19,7 +19,7 @@ from grove.llm.common import materialize, with_rank
 BUCKETS = 16
 TOKEN_BUDGET = 65_536
 #: Lengths up to this have a histogram cell each; longer ones share cells of at most 1/2048 of their length.
-EXACT_LENGTHS = 8192
+EXACT_LENGTHS = 32_768
 
 
 def token_counts(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", tokenizer: str | None = None) -> DataFrame:
@@ -115,7 +115,9 @@ def pack(docs: DataFrame, buckets: int = BUCKETS, budget: int = TOKEN_BUDGET, id
 
     A batch of a bucket holds max(1, budget // boundary) documents, each padded to the bucket's boundary, so a batch has
     at most ``budget`` tokens unless one document alone has more. All batches of a bucket but its last are full. Ranks
-    are by length and id; equal ids and lengths are interchangeable. Documents without tokens are packed too, the
+    are by length and id; equal ids and lengths are interchangeable. Boundaries are optimal for lengths up to
+    ``EXACT_LENGTHS``; longer lengths share cells of at most 1/2048 of their length, so the padding of such documents is
+    within that share of the optimum. Documents without tokens are packed too, the
     longest are never cut, and an empty table gives an empty result.
     """
     lengths = materialize(token_counts(docs, id_col, text_col, tokenizer), "lengths")
