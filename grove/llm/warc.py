@@ -1,18 +1,19 @@
 """WARC archives: write one transaction for each page, read archives back, assemble transactions.
 
 A capture is three records: the main one (``response``, or ``revisit`` where an equal payload is archived already), the
-``request`` and the ``metadata``; the latter two name the main record in ``WARC-Concurrent-To``. Spark's own text writer
-writes the archives, with the blank lines that end a record as its separator: output is committed by task, goes to any
-file system, and a lost executor's files are written again. Reading takes whole archive files and follows each record's
-Content-Length.
+``request`` and the ``metadata``; the latter two name the main record in ``WARC-Concurrent-To``. Every record is a gzip
+member of its own, and members fill files up to a number of bytes. Spark's own writer writes them: output is committed
+by task, goes to any file system, and a lost executor's files are written again. Reading streams through an archive
+file and follows each record's Content-Length.
 """
 
 from __future__ import annotations
 
 import base64
+import gzip
 import hashlib
+import io
 import uuid
-import zlib
 from collections.abc import Iterator
 
 import pandas as pd
@@ -24,7 +25,12 @@ from grove.llm.common import materialize, scratch_root
 BASE32 = "ABCDEFGHIJKLMNOPQRSTUVWXYZ234567"
 END = "\r\n\r\n"
 PROFILE = "http://netpreserve.org/warc/1.1/revisit/identical-payload-digest"
-RECORDS_PER_FILE = 3000
+#: Compressed bytes after which an archive file is closed; it ends with the record that reaches them.
+FILE_BYTES = 16 << 20
+#: A member's last byte is zero below this many plain bytes; longer records take several members.
+MEMBER_BYTES = (1 << 24) - 1
+#: Records and payload bytes that the reader hands on at once, at most (a record more where one alone is larger).
+SLICE_RECORDS, SLICE_BYTES = 2000, 8 << 20
 DATE = "2000-01-01T00:00:00Z"
 
 
@@ -63,17 +69,20 @@ def revisits_of(pages: DataFrame, id_col: str = "page_id", url_col: str = "url",
     """``(id, sha, first)``, first a struct of id and url, of the pages whose payload equals that of a page with a smaller id.
 
     Digests and ids only; the smallest id of each digest is a grouped minimum, so a group of copies of any size is
-    partial sums. Payloads under ``least_bytes`` are never revisits.
+    partial sums. Payloads under ``least_bytes`` are never revisits; nor are pages with a null id, which no id is smaller
+    than, and they are no page's first.
     """
     payload = F.coalesce(F.col(payload_col), F.lit(""))
-    keys = materialize(pages.filter(F.octet_length(payload) >= least_bytes).select(F.col(id_col).alias("id"), _target(F.col(url_col)).alias("url"), F.sha1(payload.cast("binary")).alias("sha")), "digests")
+    keys = materialize(pages.filter(F.col(id_col).isNotNull() & (F.octet_length(payload) >= least_bytes)).select(F.col(id_col).alias("id"), _target(F.col(url_col)).alias("url"), F.sha1(payload.cast("binary")).alias("sha")), "digests")
     firsts = keys.groupBy("sha").agg(F.min(F.struct("id", "url")).alias("first"), F.max("id").alias("last_id")).filter("last_id > first.id")
     return materialize(keys.join(firsts, "sha").filter("id > first.id").select("id", "sha", "first").distinct(), "revisits")
 
 
-def write_archives(pages: DataFrame, path: str, id_col: str = "page_id", url_col: str = "url", payload_col: str = "html", least_bytes: int = 0, records_per_file: int = RECORDS_PER_FILE) -> None:
+def write_archives(pages: DataFrame, path: str, id_col: str = "page_id", url_col: str = "url", payload_col: str = "html", least_bytes: int = 0, file_bytes: int = FILE_BYTES) -> None:
     """Write gzip WARC files under ``path``: a main, a request and a metadata record for each row.
 
+    A record is one gzip member (several where it has 16 MiB or more), and a file is closed when it has ``file_bytes``.
+
     Null payloads are empty; null URLs leave out the target. Control characters and blanks in a URL are written as %20,
     since a header is one line. Rows with equal id, URL and payload get equal record ids, as often as they occur. An
     empty table writes no record. Further columns are not read.
@@ -96,27 +105,53 @@ def write_archives(pages: DataFrame, path: str, id_col: str = "page_id", url_col
     request = _record("request", _urn(F.lit("request"), F.col("main")), ask, [*about, ("Content-Type", F.lit("application/http; msgtype=request"))])
     fields = F.concat(F.lit("page-id: "), F.coalesce(F.col("id").cast("string"), F.lit("")))
     metadata = _record("metadata", _urn(F.lit("metadata"), F.col("main")), fields, [*about, ("Content-Type", F.lit("application/warc-fields"))])
-    records = rows.select(F.explode(F.array(main, request, metadata)).alias("value"))
-    records.write.option("lineSep", END).option("compression", "gzip").option("maxRecordsPerFile", records_per_file).text(path)
+    records = rows.select(F.explode(F.array(*[r.cast("binary") for r in (main, request, metadata)])).alias("record"))
+    # a member's last byte is a zero, the high byte of its size; it is left off here and written as the line separator
+    files = records.mapInPandas(lambda batches: _files(batches, file_bytes), "file binary").select(F.col("file").cast("string").alias("value"))
+    files.write.option("lineSep", "\0").option("maxRecordsPerFile", 1).text(path)
+
+
+def _member(plain: bytes) -> bytes:
+    """``plain`` as gzip; every member it takes ends in a zero byte."""
+    if len(plain) <= MEMBER_BYTES:
+        return gzip.compress(plain, 6, mtime=0)
+    return b"".join(gzip.compress(plain[i : i + MEMBER_BYTES], 6, mtime=0) for i in range(0, len(plain), MEMBER_BYTES))
+
+
+def _files(batches: Iterator[pd.DataFrame], file_bytes: int) -> Iterator[pd.DataFrame]:
+    """One row for each archive file: the members of its records without the last zero byte."""
+    parts, size = [], 0
+    for batch in batches:
+        for record in batch["record"]:
+            parts.append(_member(bytes(record) + END.encode()))
+            size += len(parts[-1])
+            if size >= file_bytes:
+                yield pd.DataFrame({"file": [b"".join(parts)[:-1]]})
+                parts, size = [], 0
+    if parts:
+        yield pd.DataFrame({"file": [b"".join(parts)[:-1]]})
 
 
 def parse_records(data: bytes) -> Iterator[tuple[dict[str, str], bytes]]:
-    """Header fields (names in lower case) and block of every record of one archive file, gzip members or plain."""
-    if data[:2] == b"\x1f\x8b":
-        parts = []
-        while data:
-            member = zlib.decompressobj(31)
-            parts.append(member.decompress(data))
-            data = member.unused_data
-        data = b"".join(parts)
-    at = 0
-    while (at := data.find(b"WARC/", at)) >= 0:
-        end = data.index(b"\r\n\r\n", at)
-        head = dict(x.split(": ", 1) for x in data[at:end].decode("utf-8", "replace").split("\r\n")[1:] if ": " in x)
-        head = {k.lower(): v for k, v in head.items()}
+    """Header fields (names in lower case) and block of every record of one archive file, gzip members or plain.
+
+    Members are unpacked as they are read, so the work is linear in the file and one block is held at a time. A record
+    that ends before its Content-Length, or has none, is an error.
+    """
+    raw = io.BytesIO(data)
+    stream = io.BufferedReader(gzip.GzipFile(fileobj=raw)) if data[:2] == b"\x1f\x8b" else raw
+    while line := stream.readline():
+        if not line.startswith(b"WARC/"):
+            continue
+        lines = []
+        while (line := stream.readline()) not in (b"\r\n", b"\n", b""):
+            lines.append(line.decode("utf-8", "replace").rstrip("\r\n"))
+        head = {k.lower(): v for k, v in (x.split(": ", 1) for x in lines if ": " in x)}
         size = int(head["content-length"])
-        yield head, data[end + 4 : end + 4 + size]
-        at = end + 4 + size
+        block = stream.read(size)
+        if len(block) < size:
+            raise EOFError(f"record {head.get('warc-record-id')} ends early")
+        yield head, block
 
 
 RECORD = "kind string, record_id string, concurrent_to string, target_uri string, refers_to string, payload_digest string, block_bytes long, payload_bytes long, payload_sha1 string, fields map<string,string>, payload binary"
@@ -129,7 +164,7 @@ def read_records(spark: SparkSession, path: str, with_payload: bool = True) -> D
         names = [x.split()[0] for x in RECORD.split(", ")]
         for batch in batches:
             for data in batch["content"]:
-                out = []
+                out, held = [], 0
                 for head, block in parse_records(data):
                     kind, fields, payload, size = head["warc-type"], None, block, len(block)
                     if kind == "metadata":
@@ -141,6 +176,10 @@ def read_records(spark: SparkSession, path: str, with_payload: bool = True) -> D
                             size = next((int(x[15:]) for x in top.lower().split(b"\r\n") if x.startswith(b"content-length:")), 0)
                     sha = base64.b32encode(hashlib.sha1(payload).digest()).decode() if kind == "response" else None
                     out.append((kind, head["warc-record-id"], head.get("warc-concurrent-to"), head.get("warc-target-uri"), head.get("warc-refers-to"), head.get("warc-payload-digest"), len(block), size, sha, fields, payload if with_payload else None))
+                    held += len(block) if with_payload else 0
+                    if len(out) >= SLICE_RECORDS or held >= SLICE_BYTES:
+                        yield pd.DataFrame(out, columns=names)
+                        out, held = [], 0
                 yield pd.DataFrame(out, columns=names)
 
     return spark.read.format("binaryFile").load(path).select("content").mapInPandas(run, RECORD)
