@@ -3,6 +3,8 @@
 A spaced seed is a fixed mask over consecutive tokens; the tokens under its ones are hashed and the others ignored, so a
 passage with some tokens replaced still shares seeds. Test and training hashes meet in a join, and every meeting point
 is verified on the tokens around it: the best run along that alignment with +1 for an equal and -2 for another token.
+An item of fewer than 18 tokens may also differ in every sixth token; two masks with a one at every second or third
+place find it, since shifts of such a mask touch different tokens and one shift misses every replaced one.
 """
 
 from __future__ import annotations
@@ -12,12 +14,15 @@ from pyspark.sql import functions as F
 
 from grove.llm.common import materialize
 
-#: Fixed masks; a 1 is a token that counts.
+#: Fixed masks; a 1 is a token that counts. The first three serve items of ``SPAN`` tokens or more.
 MASKS = ("110101100111", "101110011011", "111001101011")
 SPAN = len(MASKS[0])
 LEAST_SCORE = 10
-LEAST_ITEM = 5
-#: Seeds (24 bytes each) that are broadcast at most; a larger table meets the documents in a shuffled join.
+#: Items of fewer tokens may differ in one token of ``PER_CHANGE``: none under 6, one under 12, two from there.
+SHORT, PER_CHANGE = 18, 6
+#: Masks of short items with the lengths they serve; items under 6 tokens are met whole, by a mask of their own length.
+SHORT_MASKS = (("10101", 6, 11), ("1001001001", 12, SHORT - 1))
+#: Seeds (24 bytes each) and hits (40 bytes each) that are broadcast at most; larger tables meet the documents in a shuffled join.
 MAX_BROADCAST_SEEDS = 1_000_000
 SPLIT = r"[\x09-\x0D\x20!-/:-@\[-`{-~]+"
 
@@ -34,22 +39,25 @@ def seeds_of(tokens: str, mask: str) -> Column:
     return F.transform(F.col(tokens), lambda x, i: F.xxhash64(F.lit(mask), *[F.get(tokens, i + o) if o else x for o in ones]))
 
 
-def item_seeds(items: DataFrame) -> tuple[DataFrame, list[str]]:
-    """``(seed, item_id, item_pos)`` of ``items(item_id, item)``, and the masks in use.
+def masks_for(shortest: set[int]) -> list[tuple[str, int, int]]:
+    """The masks in use with the least and greatest length of the items they serve, for the item lengths under ``SHORT``."""
+    whole = [("1" * n, n, n) for n in sorted(shortest) if n < PER_CHANGE]
+    return [*((m, SPAN, 1 << 31) for m in MASKS), *whole, *(x for x in SHORT_MASKS if any(x[1] <= n <= x[2] for n in shortest))]
 
-    Items shorter than the span are hashed whole, with a mask of their own length.
-    """
-    short = [r["n"] for r in items.filter(F.size("item") < SPAN).select(F.size("item").alias("n")).distinct().collect()]  # at most SPAN values
-    masks = [*MASKS, *["1" * n for n in sorted(short)]]
+
+def item_seeds(items: DataFrame) -> tuple[DataFrame, list[str]]:
+    """``(seed, item_id, item_pos)`` of ``items(item_id, item)``, and the masks in use."""
+    short = {r["n"] for r in items.filter(F.size("item") < SHORT).select(F.size("item").alias("n")).distinct().collect()}  # at most SHORT values
+    masks = masks_for(short)
     parts = []
-    for mask in masks:
-        own = items.filter(F.size("item") >= SPAN) if mask in MASKS else items.filter(F.size("item") == len(mask))
+    for mask, least, most in masks:
+        own = items.filter(F.size("item").between(least, most))
         every = F.slice(seeds_of("item", mask), F.lit(1), F.size("item") - (len(mask) - 1))
         parts.append(own.select("item_id", F.posexplode(every).alias("item_pos", "seed")))
     table = parts[0]
     for p in parts[1:]:
         table = table.union(p)
-    return table.distinct(), masks
+    return table.distinct(), [m for m, _, _ in masks]
 
 
 def overlap_score(tokens: Column, item: Column, start: Column) -> Column:
@@ -64,34 +72,44 @@ def overlap_score(tokens: Column, item: Column, start: Column) -> Column:
     return F.aggregate(gains, zero, add, lambda a: a["best"])
 
 
-def find_leaks(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text: str = "text", least_score: int = LEAST_SCORE, max_broadcast: int = MAX_BROADCAST_SEEDS) -> DataFrame:
+def equal_tokens(tokens: Column, item: Column, start: Column) -> Column:
+    """How many tokens of the item that alignment finds in their places."""
+    return F.aggregate(F.transform(item, lambda x, k: F.coalesce(F.get(tokens, start + k) == x, F.lit(False)).cast("int")), F.lit(0), lambda a, x: a + x)
+
+
+def find_leaks(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", text_col: str = "text", item_col: str = "item_id", item_text: str = "text", least_score: int = LEAST_SCORE, least_item: int = 1, max_broadcast: int = MAX_BROADCAST_SEEDS) -> DataFrame:
     """``(id, text_hash, item_id, score)`` for every document and benchmark item that overlap.
 
     A pair overlaps if an alignment at one of its seed hits scores ``least_score``, or the item's whole length if that
-    is less. ``score`` is the best over all hits. Items of fewer than five tokens are too short to name a leak and are
-    left out; null texts have no tokens; repeated documents give one row; empty tables give an empty result; further
-    columns are not read. The seeds of the benchmark are broadcast after their number is checked; beyond the bound they
-    meet the documents' seeds in a shuffled join, and the hits then meet the documents.
+    is less, or, for an item of fewer than 18 tokens, if all but every sixth of its tokens are in their places. ``score``
+    is the best over all such alignments. Items of fewer than ``least_item`` tokens are left out; by default only those
+    without tokens are, so a benchmark with items of one or two words should raise it. Null texts have no tokens;
+    repeated documents give one row; empty tables give an empty result; further columns are not read.
+
+    The seeds of the benchmark are broadcast after their number is checked; beyond the bound they meet the documents'
+    seeds in a shuffled join that Spark may split at a common seed. Of the hits only the distinct alignments are stored
+    and verified, and they meet the documents in the same way.
     """
-    items = benchmark.select(F.col(item_col).alias("item_id"), token_hashes(F.col(item_text)).alias("item")).filter(F.size("item") >= LEAST_ITEM)
+    items = benchmark.select(F.col(item_col).alias("item_id"), token_hashes(F.col(item_text)).alias("item")).filter(F.size("item") >= max(least_item, 1))
     items = materialize(items, "items")
     seeds, masks = item_seeds(items)
     seeds = materialize(seeds, "seeds")
     tokens = docs.select(F.col(id_col).alias("_id"), F.xxhash64(F.coalesce(F.col(text_col), F.lit(""))).alias("text_hash"), token_hashes(F.col(text_col)).alias("_t"))
-    places = tokens.select("_id", "text_hash", "_t", F.flatten(F.array(*[seeds_of("_t", m) for m in masks])).alias("_s"))
-    small = seeds.count() <= max_broadcast
+    places = tokens.select("_id", "text_hash", F.size("_t").alias("_n"), F.flatten(F.array(*[seeds_of("_t", m) for m in masks])).alias("_s"))
     # the outer form, since for the plain one the optimizer infers a filter on the array and computes the array twice
-    if small:
-        spread = places.select("_id", "text_hash", "_t", F.posexplode_outer("_s").alias("_at", "seed"))
-        hits = spread.join(F.broadcast(seeds), "seed").join(F.broadcast(items), "item_id")
-        hits = hits.select("_id", "text_hash", "item_id", "_t", "item", (F.expr("_at % size(_t)") - F.col("item_pos")).cast("int").alias("_start"))
-    else:
-        spread = places.select("_id", "text_hash", F.size("_t").alias("_n"), F.posexplode_outer("_s").alias("_at", "seed"))
-        met = spread.join(seeds, "seed").select("_id", "text_hash", "item_id", (F.expr("_at % _n") - F.col("item_pos")).cast("int").alias("_start")).distinct()
-        same = met["_id"].eqNullSafe(tokens["_id"]) & (met["text_hash"] == tokens["text_hash"])
-        hits = met.join(tokens, same).select(met["_id"], met["text_hash"], "item_id", "_start", "_t").join(items, "item_id")
+    spread = places.select("_id", "text_hash", "_n", F.posexplode_outer("_s").alias("_at", "seed"))
+    met = spread.join(F.broadcast(seeds) if seeds.count() <= max_broadcast else seeds, "seed")
+    met = materialize(met.select("_id", "text_hash", "item_id", (F.expr("_at % _n") - F.col("item_pos")).cast("int").alias("_start")).distinct(), "met")
+    few = met.count() <= max_broadcast
+    # gathered by document first, so that its text is cut into tokens once and never moves if the hits are few
+    held = met.groupBy("_id", "text_hash").agg(F.collect_list(F.struct("item_id", "_start")).alias("_places"))
+    same = held["_id"].eqNullSafe(tokens["_id"]) & (held["text_hash"] == tokens["text_hash"])
+    held = tokens.join(F.broadcast(held) if few else held, same).select(held["_id"], held["text_hash"], "_t", F.explode("_places").alias("_p")).select("_id", "text_hash", "_t", "_p.*")
+    hits = held.join(F.broadcast(items) if few else items, "item_id")
     hits = hits.withColumn("score", overlap_score(F.col("_t"), F.col("item"), F.col("_start")))
-    hits = hits.filter(F.col("score") >= F.least(F.lit(least_score), F.size("item")))
+    n = F.size("item")
+    near = (n < SHORT) & (equal_tokens(F.col("_t"), F.col("item"), F.col("_start")) >= n - F.floor(n / PER_CHANGE))
+    hits = hits.filter((F.col("score") >= F.least(F.lit(least_score), n)) | near)
     return hits.groupBy("_id", "text_hash", "item_id").agg(F.max("score").cast("long").alias("score")).select(F.col("_id").alias(id_col), "text_hash", "item_id", "score")
 
 
@@ -108,26 +126,31 @@ def op9_decontamination(spark, sf_dir: str) -> DataFrame:
 
 
 def _sql() -> str:
-    def windows(source: str, tokens: str, key: str, pos: str) -> str:
+    masks = masks_for(set(range(1, SHORT)))
+
+    def windows(source: str, tokens: str, key: str, pos: str, own: bool) -> str:
         parts = []
-        for i, mask in enumerate(MASKS):
+        for i, (mask, least, most) in enumerate(masks):
             ones = " || ' ' || ".join(f"{tokens}[p + {o}]" for o, m in enumerate(mask) if m == "1")
-            parts.append(f"SELECT {key}, p AS {pos}, {i} AS m, {ones} AS seed FROM (SELECT {key}, {tokens}, unnest(generate_series(1, len({tokens}) - {SPAN - 1})) AS p FROM {source} WHERE len({tokens}) >= {SPAN})")
+            held = f"len({tokens}) BETWEEN {least} AND {most}" if own else f"len({tokens}) >= {len(mask)}"
+            parts.append(f"SELECT {key}, p AS {pos}, {i} AS m, {ones} AS seed FROM (SELECT {key}, {tokens}, unnest(generate_series(1, len({tokens}) - {len(mask) - 1})) AS p FROM {source} WHERE {held})")
         return " UNION ALL ".join(parts)
 
     split = "list_filter(regexp_split_to_array(lower(coalesce(text, '')), '[\\x09-\\x0D\\x20!-/:-@\\[-`{-~]+'), lambda x: x <> '')"
     return f"""
 WITH d AS (SELECT doc_id, {split} AS t FROM documents),
-b AS (SELECT * FROM (SELECT item_id, {split} AS u FROM benchmark) WHERE len(u) >= {LEAST_ITEM}),
-ds AS ({windows("d", "t", "doc_id", "dp")}),
-bs AS ({windows("b", "u", "item_id", "ip")}),
-short AS (SELECT d.doc_id, b.item_id, p - 1 AS start FROM (SELECT doc_id, t, unnest(generate_series(1, len(t))) AS p FROM d) d JOIN b ON len(u) < {SPAN} AND t[p : p + len(u) - 1] = u),
-met AS (SELECT DISTINCT doc_id, item_id, dp - ip AS start FROM ds JOIN bs USING (m, seed) UNION SELECT * FROM short),
+b AS (SELECT * FROM (SELECT item_id, {split} AS u FROM benchmark) WHERE len(u) >= 1),
+bs AS MATERIALIZED ({windows("b", "u", "item_id", "ip", True)}),
+ds AS (SELECT * FROM ({windows("d", "t", "doc_id", "dp", False)}) WHERE m IN (SELECT m FROM bs)),
+met AS (SELECT DISTINCT doc_id, item_id, dp - ip AS start FROM ds JOIN bs USING (m, seed)),
+aligned AS (SELECT doc_id, item_id, len(u) AS n, list_transform(generate_series(1, len(u)), lambda k: CASE WHEN start + k >= 1 AND t[greatest(start + k, 1)] = u[k] THEN 1 ELSE -2 END) AS gains
+  FROM met JOIN d USING (doc_id) JOIN b USING (item_id)),
 scored AS (
-  SELECT doc_id, item_id, len(u) AS n, list_reduce(list_prepend({{'best': 0, 'run': 0}}, list_transform(generate_series(1, len(u)), lambda k: {{'best': 0, 'run': CASE WHEN start + k >= 1 AND t[greatest(start + k, 1)] = u[k] THEN 1 ELSE -2 END}})),
+  SELECT doc_id, item_id, n, len(list_filter(gains, lambda x: x = 1)) AS equal,
+         list_reduce(list_prepend({{'best': 0, 'run': 0}}, list_transform(gains, lambda x: {{'best': 0, 'run': x}})),
          lambda a, g: {{'best': greatest(a.best, greatest(0, a.run + g.run)), 'run': greatest(0, a.run + g.run)}}).best AS score
-  FROM met JOIN d USING (doc_id) JOIN b USING (item_id))
-SELECT doc_id, item_id, max(score)::BIGINT AS score FROM scored WHERE score >= least({LEAST_SCORE}, n) GROUP BY doc_id, item_id
+  FROM aligned)
+SELECT doc_id, item_id, max(score)::BIGINT AS score FROM scored WHERE score >= least({LEAST_SCORE}, n) OR n < {SHORT} AND equal >= n - n // {PER_CHANGE} GROUP BY doc_id, item_id
 """
 
 
