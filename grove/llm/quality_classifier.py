@@ -1,9 +1,10 @@
 """Document quality by hierarchical empirical Bayes.
 
 A document's own evidence is the sum of log-odds of the words and style marks it contains, learned from labelled
-documents under a normal prior that shrinks them towards 0, and calibrated on labelled documents that they have not seen. Hosts and, inside them, paths get a posterior rate of bad documents from the evidence of all their
-documents, each level shrunk towards the one above by a beta prior fitted to the sites themselves. A document's verdict
-joins its own evidence with its path's posterior.
+documents under a normal prior that shrinks them towards 0, and calibrated on labelled documents that they have not
+seen. Hosts and, inside them, paths get a posterior rate of bad documents from the evidence of all their documents, each
+level shrunk towards the one above by a beta prior fitted to the sites themselves. A document's verdict joins its own
+evidence with its path's posterior.
 """
 
 from __future__ import annotations
@@ -167,9 +168,9 @@ def own_logit(text: Column, model: Model) -> Column:
 def _prior(rates: DataFrame, n: str, k: str) -> Column:
     """Strength of the beta prior that explains how much the rates ``k / n`` differ beyond sampling noise."""
     N, K = F.sum(n), F.sum(k)
-    m = K / N
+    m = F.try_divide(K, N)
     between = F.sum(F.col(k) * F.col(k) / F.col(n)) - N * m * m
-    v = (between - (F.count(F.lit(1)) - 1) * m * (1 - m)) / (N - F.sum(F.col(n) * F.col(n)) / N)
+    v = F.try_divide(between - (F.count(F.lit(1)) - 1) * m * (1 - m), N - F.try_divide(F.sum(F.col(n) * F.col(n)), N))  # null for one site
     return F.coalesce(F.when(v > 0, F.greatest(F.lit(1.0), F.least(F.lit(1e4), m * (1 - m) / v - 1))), F.lit(1e4))
 
 
@@ -193,27 +194,31 @@ def _logit(p: Column) -> Column:
     return F.log(q / (1 - q))
 
 
-def classify(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", host_col: str = "source", path_col: str = "lang", sample: int = SAMPLE, reject_toxic: bool = True, reject_above: float = REJECT_ABOVE) -> DataFrame:
-    """``docs`` with ``_own``, ``_host_rate``, ``_path_rate``, ``_posterior`` and ``_rejected`` added; all rows and columns stay.
+def classify(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", host_col: str = "source", path_col: str = "lang", sample: int = SAMPLE, reject_toxic: bool = True, reject_above: float = REJECT_ABOVE, columns: list[str] | None = None) -> DataFrame:
+    """``docs`` with ``_own``, ``_host_rate``, ``_path_rate``, ``_posterior`` and ``_rejected`` added; all rows stay.
 
-    Bad means labelled quality 0, or toxic too unless ``reject_toxic`` is off. Null texts are as empty ones; a null host
-    or path is a site of its own; repeated rows count each; without labels of both kinds nothing is rejected. The host
-    of a source is what comes before its first slash, the path that column's section after it or else ``path_col``.
-    The model and the sites' totals are small; texts are scored in two passes (totals, then verdicts) and never moved.
+    ``columns`` names the columns of ``docs`` to keep, by default all. Bad means labelled quality 0, or toxic too unless
+    ``reject_toxic`` is off. Null texts are as empty ones; a null host or path is a site of its own; repeated rows count
+    each; without labels of both kinds nothing is rejected; a posterior of exactly ``reject_above`` is kept. The host of
+    a source is what comes before its first slash, the path that column's section after it or else ``path_col``, which
+    stands in for a path where sources have none. Texts are scored in one pass, which stores the kept columns with their
+    scores; totals and verdicts read only that table, and the model and the sites' totals are small.
     """
     model = fit(labelled(docs, labels, sample, id_col, text_col, reject_toxic))
+    columns = docs.columns if columns is None else columns
     source = F.col(host_col).cast("string")
     host = F.substring_index(source, "/", 1)
     path = F.when(source.contains("/"), F.regexp_extract(source, "/([^/]*)", 1)).otherwise(F.col(path_col).cast("string") if path_col in docs.columns else F.lit(None).cast("string"))
-    chance = 1 / (1 + F.exp(-own_logit(F.col(text_col), model)))
-    sites = site_posteriors(docs.select(host.alias("host"), path.alias("path"), chance.alias("p")))
+    keys = {"_host": F.coalesce(F.concat(F.lit("h"), host), F.lit("")), "_path": F.coalesce(F.concat(F.lit("p"), path), F.lit(""))}
+    scored = docs.withColumns({**keys, "_own": own_logit(F.col(text_col), model)}).select(*columns, "_host", "_path", "_own")
+    scored = materialize(scored, "scored")
+    chance = 1 / (1 + F.exp(-F.col("_own")))
+    sites = site_posteriors(scored.select(F.col("_host").alias("host"), F.col("_path").alias("path"), chance.alias("p")))
     sites = sites.select(F.col("host").alias("_host"), F.col("path").alias("_path"), F.col("host_rate").alias("_host_rate"), F.col("path_rate").alias("_path_rate"), F.col("global_rate").alias("_global"))
-    sites = sites.select(F.coalesce(F.concat(F.lit("h"), "_host"), F.lit("")).alias("_host"), F.coalesce(F.concat(F.lit("p"), "_path"), F.lit("")).alias("_path"), "_host_rate", "_path_rate", "_global")
-    keyed = docs.withColumns({"_host": F.coalesce(F.concat(F.lit("h"), host), F.lit("")), "_path": F.coalesce(F.concat(F.lit("p"), path), F.lit(""))})
-    joined = keyed.join(sites, ["_host", "_path"], "left").withColumn("_own", own_logit(F.col(text_col), model))
+    joined = scored.join(sites, ["_host", "_path"], "left")
     posterior = 1 / (1 + F.exp(-(F.col("_own") + _logit(F.col("_path_rate")) - _logit(F.col("_global")))))
     out = joined.withColumn("_posterior", posterior).withColumn("_rejected", F.col("_posterior") > reject_above)
-    return out.select(*docs.columns, "_own", "_host_rate", "_path_rate", "_posterior", "_rejected")
+    return out.select(*columns, "_own", "_host_rate", "_path_rate", "_posterior", "_rejected")
 
 
 def keep_good(docs: DataFrame, labels: DataFrame, **options) -> DataFrame:
@@ -223,5 +228,5 @@ def keep_good(docs: DataFrame, labels: DataFrame, **options) -> DataFrame:
 
 def op10_quality_classifier(spark, sf_dir: str) -> DataFrame:
     docs = spark.read.parquet(f"{sf_dir}/documents.parquet").select("doc_id", "text", "source", "lang")
-    found = classify(docs, spark.read.parquet(f"{sf_dir}/labels.parquet"))
+    found = classify(docs, spark.read.parquet(f"{sf_dir}/labels.parquet"), columns=["doc_id", "source"])
     return found.select("doc_id", "source", F.col("_host_rate").alias("host_rate"), F.col("_path_rate").alias("path_rate"), F.col("_posterior").alias("posterior"), F.col("_rejected").alias("rejected"), (~F.col("_rejected")).alias("kept"))
