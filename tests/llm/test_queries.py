@@ -5,7 +5,7 @@ import pandas as pd
 import pytest
 
 import corpus_pipeline
-from grove.llm import near_dedup
+from grove.llm import near_dedup, packing, pii, quality_classifier
 from grove.llm.queries import ORACLE_SQL, QUERIES
 
 SF = "/root/testdata/sf0.001"
@@ -57,3 +57,59 @@ def test_pipeline_stages(spark, tmp_path):
             assert {r.doc_id for r in docs.collect()} == {min(k for k in texts if classes[k] == c) for c in set(classes.values())}
         seen = now
     assert docs.select("bucket", "batch", "slot").distinct().count() == seen
+
+
+def test_every_near_link_is_found_on_the_given_documents(spark):
+    """Recall against all pairs of the 1,000 documents of sf0.01: equal classes, so 1.0."""
+    docs = spark.read.parquet("/root/testdata/sf0.01/documents.parquet")
+    texts = {r.doc_id: r.text for r in docs.select("doc_id", "text").collect() if r.text is not None}
+    ids = sorted(texts)
+    sets = [near_dedup.shingles(texts[i]) for i in ids]
+    bound = near_dedup._bounds(sets)
+    links = [(ids[a], ids[b]) for a in range(len(ids)) for b in (bound[a, a + 1 :] >= 0.79).nonzero()[0] + a + 1 if near_dedup.similarity(sets[a], sets[b]) >= 0.8 or texts[ids[a]] == texts[ids[b]]]
+    got = dict(near_dedup.near_classes(docs).collect())
+    assert len(links) > 100 and all(got[a] == got[b] for a, b in links)
+    root = {i: i for i in ids}
+
+    def find(i):
+        while root[i] != i:
+            i = root[i]
+        return i
+
+    for a, b in links:
+        a, b = sorted((find(a), find(b)))
+        root[b] = a
+    assert {i: got[i] for i in ids} == {i: find(i) for i in ids}
+
+
+DOC = "doc_id long, text string, lang string, source string, n_chars long"
+
+
+def test_pipeline_stages_take_odd_tables(spark):
+    """Empty tables, nulls in every column, repeated rows and columns with clashing names pass every stage."""
+    text = " ".join(f"word{i}" for i in range(80))
+    rows = [(None, None, None, None, None), (1, text, "en", "s", 9), (1, text, "en", "s", 9), (2, None, "en", "s", None), (3, "", None, None, 0), (None, text + " more", "en", "s", 1), (4, "mail a.b@c.de now", "en", "s", 3)]
+    odd = spark.createDataFrame(rows, DOC)
+    clash = odd.selectExpr("*", "1 AS host", "2 AS path", "3 AS bucket", "4 AS id", "5 AS score", "6 AS item_id", "7 AS rank", "8 AS class_id")
+    for docs in (odd, clash, odd.limit(0)):
+        for i, (name, stage) in enumerate(corpus_pipeline.STAGES):
+            out = stage(spark, docs, SF)
+            found = sorted((r.doc_id for r in out.select("doc_id").collect()), key=str)
+            want = [] if docs.isEmpty() else [1, 2, 3, 4, None, None] if name == "near_dedup" else [1, 1, 2, 3, 4, None, None]
+            assert found == sorted(want, key=str), name
+            if i < len(corpus_pipeline.STAGES) - 1:
+                assert out.columns == docs.columns
+
+
+def test_pipeline_run_equals_its_stages(spark):
+    docs = spark.read.parquet(f"{SF}/documents.parquet")
+    for _, stage in corpus_pipeline.STAGES[:3]:
+        docs = stage(spark, docs, SF)
+    docs = docs.toPandas()
+    got = corpus_pipeline.run(spark, SF).toPandas()
+    field = pii.default_field()
+    texts = [t if isinstance(t, str) else None for t in docs.text]
+    clean = [t if t is None else pii.redact(t, every) for t, (_, every) in zip(texts, pii.find_spans(texts, field), strict=True)]
+    again = spark.createDataFrame([(int(i), t) for i, t in zip(docs.doc_id, clean, strict=True)], "doc_id long, text string")
+    assert rows(got) == rows(packing.pack(again).toPandas())
+    assert quality_classifier.REJECT_ABOVE > 0.5
