@@ -14,6 +14,7 @@ from pyspark.sql import functions as F
 from grove.functions.pattern import Pattern
 from grove.operators.expand import VARIANTS, Variant, children_of, count_level, expand_level
 from grove.operators.support import Totals, label_counts, largest_document, min_count, totals
+from grove.storage import shared_root
 
 RESULT = "code string, size int, occ_count long, doc_count long, occ_freq double, doc_freq double"
 STAGES = "variant string, k int, candidates long, frequent long, occ_rows long, avg_occ double, sibling_visits long, generated long, seconds double"
@@ -75,44 +76,73 @@ def settings(spark: SparkSession, **values: str):
             spark.conf.unset(k) if v is None else spark.conf.set(k, v)
 
 
+STORAGE = ("table", "cache")
+
+
 class _State:
-    """Keeps the levels' tables: in executor storage, or as Parquet in the shared checkpoint folder."""
+    """Keeps the levels' tables.
 
-    def __init__(self, spark: SparkSession, storage: str):
-        self.spark, self.storage, self.kept = spark, storage, []
-        if storage not in ("cache", "parquet"):
-            raise ValueError("storage must be cache or parquet")
+    ``table``: Parquet in the shared checkpoint folder, bucketed by document, so that a level has no lineage above its
+    files, survives a lost executor, and is read with the partitioning it was written in. ``cache``: executor storage,
+    whose plans grow with every level; for a search of few levels.
+    """
 
-    def keep(self, df: DataFrame) -> DataFrame:
-        if self.storage == "cache":
-            df = df.persist(StorageLevel.MEMORY_AND_DISK)
-            self.kept.append(df)
-            return df
-        root = self.spark.conf.get("spark.checkpoint.dir", None)
-        if not root:
-            raise ValueError("storage='parquet' needs spark.checkpoint.dir")
-        path = f"{root.rstrip('/')}/grove/level-{uuid.uuid4().hex}"
-        df.write.parquet(path)
-        return self.spark.read.schema(df.schema).parquet(path)
+    def __init__(self, spark: SparkSession, storage: str, buckets: int):
+        if storage not in STORAGE:
+            raise ValueError(f"storage must be one of {STORAGE}")
+        self.spark, self.storage, self.buckets = spark, storage, buckets
+        self.kept: list[tuple[DataFrame, str | None, str | None]] = []
 
-    def drop(self, but: int = 0) -> None:
-        while len(self.kept) > but:
-            self.kept.pop(0).unpersist()
+    def keep(self, df: DataFrame, spread: bool = False) -> DataFrame:
+        """``df`` stored; ``spread`` for rows that are not partitioned by document."""
+        if self.storage == "cache":
+            return self.cache(df)
+        name = f"grove_level_{uuid.uuid4().hex}"
+        path = f"{shared_root(self.spark)}/grove/{name}"
+        if spread:
+            df.write.parquet(path)
+            out, name = self.spark.read.schema(df.schema).parquet(path), None
+        else:
+            df.write.format("parquet").option("path", path).bucketBy(self.buckets, "doc_id").saveAsTable(name)
+            out = self.spark.table(name)
+        self.kept.append((out, name, path))
+        return out
+
+    def cache(self, df: DataFrame) -> DataFrame:
+        df = df.persist(StorageLevel.MEMORY_AND_DISK)
+        self.kept.append((df, None, None))
+        return df
+
+    def drop(self, *but: DataFrame) -> None:
+        """Let go of every table but these."""
+        for df, name, path in self.kept:
+            if any(df is x for x in but):
+                continue
+            if name:
+                self.spark.sql(f"DROP TABLE IF EXISTS {name}")
+            if path:
+                where = self.spark._jvm.org.apache.hadoop.fs.Path(path)
+                where.getFileSystem(self.spark._jsc.hadoopConfiguration()).delete(where, True)
+            else:
+                df.unpersist()
+        self.kept = [x for x in self.kept if any(x[0] is y for y in but)]
 
 
 def mine(
     nodes: DataFrame, sigma, measure: str = "occ", variant: str | Variant = "full", max_size: int | None = None,
-    max_patterns: int = 100_000, count_virtual_root: bool = True, storage: str = "cache", partitions: int | None = None,
-    n_docs: int | None = None, layout: str = "auto", split_above: int = SPLIT_ABOVE,
+    max_patterns: int = 100_000, count_virtual_root: bool = True, storage: str = "table", partitions: int | None = None,
+    n_docs: int | None = None, layout: str = "auto", split_above: int = SPLIT_ABOVE, labels: list[str] | None = None,
 ) -> MiningRun:
     """Every pattern whose frequency is at least ``sigma``, with its exact counts.
 
     ``measure`` is ``occ`` (distinct data nodes that the root maps to, over all nodes) or ``doc`` (documents with a
     match, over all documents; ``n_docs`` if some have no node). ``max_size`` bounds the class of patterns; without it
     the search ends when a level has no frequent pattern. More than ``max_patterns`` raise ``TooManyPatterns``.
+    ``labels`` bounds the class to patterns over these labels; totals still count every node.
 
     Nodes are partitioned by document once; anchors, scans and per-document counts keep that partitioning, and what
-    crosses the network after it is one partial count for each candidate and task.
+    crosses the network after it is one partial count for each candidate and task. Each level is stored (``storage``)
+    and the one before it deleted once it is counted.
 
     That is ``layout="document"``, where a document is the unit of work. In ``layout="anchor"`` nodes are spread by
     themselves, unique anchors are aggregated before they move and scans meet in a join on (document, anchor) that may be
@@ -126,54 +156,61 @@ def mine(
     how = VARIANTS[variant] if isinstance(variant, str) else variant
     spark = nodes.sparkSession
     keep_doc = {"spark.sql.requireAllClusterKeysForCoPartition": "false", "spark.sql.optimizer.canChangeCachedPlanOutputPartitioning": "false"}
-    state = _State(spark, storage)
+    n = partitions or int(spark.conf.get("spark.sql.shuffle.partitions"))
+    state = _State(spark, storage, n)
     with settings(spark, **keep_doc):
-        n = partitions or int(spark.conf.get("spark.sql.shuffle.partitions"))
         slim = nodes.select("doc_id", "pre", "parent", "label", "path")
-        slim = state.keep(slim.repartition(n) if layout == "anchor" else slim.repartition(n, "doc_id"))
+        slim = state.keep(slim.repartition(n), spread=True) if layout == "anchor" else state.keep(slim.repartition(n, "doc_id"))
         try:
             total = totals(slim, count_virtual_root)
             if layout == "auto":
                 giant = max(split_above, 4 * total.nodes // n)
                 layout = "anchor" if (largest_document(slim) if total.nodes > giant else 0) > giant else "document"
                 if layout == "anchor":
-                    slim = state.keep(slim.repartition(n))
+                    slim = state.keep(slim.repartition(n), spread=True)
             total = Totals(total.nodes, n_docs or total.docs)
             run = MiningRun(spark, total, min_count(sigma, total.of(measure)), layout=layout)
-            _levels(run, slim, state, how, name, measure, max_size, max_patterns, n)
+            _levels(run, slim, state, how, name, measure, max_size, max_patterns, n, labels)
         finally:
             state.drop()
     return run
 
 
-def _levels(run: MiningRun, nodes: DataFrame, state: _State, how: Variant, name: str, measure: str, max_size: int | None, max_patterns: int, n: int) -> None:
+def _levels(run: MiningRun, nodes: DataFrame, state: _State, how: Variant, name: str, measure: str, max_size: int | None, max_patterns: int, n: int, only: list[str] | None) -> None:
     spark, began = run.spark, time.monotonic()
     enough = F.col(f"{measure}_count") >= run.least
-    every = label_counts(nodes)
-    n_labels = every.count() if how.per_label else 0
+    if only is not None:
+        allowed = F.broadcast(spark.createDataFrame([(x,) for x in sorted(set(only))], "label string"))
+    every = label_counts(nodes if only is None else nodes.join(allowed, "label", "left_semi"))
+    every = state.cache(every)  # a row for each label
+    n_labels = every.count()
     if how.per_label and n_labels > 100_000:
         raise TooManyPatterns(f"{n_labels} labels")
     labels = [r["label"] for r in every.select("label").collect()] if how.per_label else None
     first = _collect(every.filter(enough).withColumn("occ_rows", F.col("occ_count")).withColumn("visits", F.col("occ_count")), max_patterns)
     level = [(i, Found(Pattern(((0, r["label"]),)), r["occ_count"], r["doc_count"], r["occ_rows"])) for i, r in enumerate(sorted(first, key=lambda r: r["label"]))]
     run.patterns += [f for _, f in level]
-    run.stages.append(_stage(name, 1, every.count(), level, sum(f.occ_rows for _, f in level), None, began))
+    run.stages.append(_stage(name, 1, n_labels, level, sum(f.occ_rows for _, f in level), None, began))
     if not level:
         return
     children = children_of(nodes)
+    if only is not None:
+        children = children.join(allowed, "label", "left_semi")
     if how.prune_labels:
         children = children.join(F.broadcast(_labels(spark, level)), "label", "left_semi")
     # spread by nothing in the anchor layout, so that each level's join shuffles both sides and can split a hot key
-    children = state.keep(children.repartition(n) if run.layout == "anchor" else children.repartition(n, "doc_id"))
+    spread = run.layout == "anchor"
+    children = state.keep(children.repartition(n) if spread else children.repartition(n, "doc_id"), spread)
     ids = spark.createDataFrame([(i, f.pattern.nodes[0][1]) for i, f in level], "pattern_id long, label string")
     occ = nodes.join(F.broadcast(ids), "label").select("pattern_id", "doc_id", F.array("pre").alias("path"))
     k = 1
     while level and (max_size is None or k < max_size):
         began = time.monotonic()
-        expanded = state.keep(expand_level(occ, children, how, labels))
-        counted = count_level(expanded)
-        both = counted.agg(F.count(F.lit(1)).alias("c"), F.sum("visits").alias("v")).first() if name != "quiet" else None
+        expanded = state.keep(expand_level(occ, children, how, labels), spread)
+        counted = state.cache(count_level(expanded))  # a row for each candidate, read twice
+        both = counted.agg(F.count(F.lit(1)).alias("c"), F.sum("visits").alias("v")).first()
         rows = _collect(counted.filter(enough), max_patterns - len(run.patterns))
+        state.drop(children, expanded)  # what the next level reads; older levels are not read again
         above = dict(level)
         grown = [(above[r["pattern_id"]].pattern.expand(r["p"], r["label"]), r) for r in rows]
         grown.sort(key=lambda x: x[0].code)
@@ -186,7 +223,7 @@ def _levels(run: MiningRun, nodes: DataFrame, state: _State, how: Variant, name:
             return
         if k == 2 and how.prune_edges:
             edges = spark.createDataFrame([(f.pattern.nodes[0][1], f.pattern.nodes[1][1]) for _, f in level], "parent_label string, label string")
-            children = state.keep(children.join(F.broadcast(edges), ["parent_label", "label"], "left_semi"))
+            children = state.keep(children.join(F.broadcast(edges), ["parent_label", "label"], "left_semi"), spread)
         ids = spark.createDataFrame([(i, r["pattern_id"], r["p"], r["label"]) for i, (_, r) in enumerate(grown)], FREQUENT)
         occ = expanded.withColumnRenamed("pattern_id", "pred_id").join(F.broadcast(ids), ["pred_id", "p", "label"]).select("pattern_id", "doc_id", "path")
     run.complete = not level

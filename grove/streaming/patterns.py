@@ -2,7 +2,6 @@
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 from collections.abc import Iterator
 
@@ -11,6 +10,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from grove.functions.registry import matched_codes
+from grove.storage import shared_root
 
 
 def read(spark: SparkSession, path: str, schema=None) -> DataFrame:
@@ -81,8 +81,7 @@ def run(stream: DataFrame, mode: str = "complete") -> DataFrame:
     """Process all that is there and return the result: for tests and for counts, which are small."""
     spark = stream.sparkSession
     name = f"grove_{uuid.uuid4().hex}"
-    root = spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="grove-stream-")
-    where = f"{root.rstrip('/')}/grove/stream-{name}"
+    where = f"{shared_root(spark)}/grove/stream-{name}"
     query = stream.writeStream.outputMode(mode).format("memory").queryName(name).option("checkpointLocation", where).trigger(availableNow=True).start()
     query.awaitTermination()
     return spark.table(name)
