@@ -9,6 +9,7 @@ text and comments are dropped; text is a ``#text`` leaf; labels are lower-case.
 from __future__ import annotations
 
 import re
+from itertools import islice
 
 from pyspark.sql import DataFrame
 
@@ -22,6 +23,32 @@ NAME = re.compile(r"</?([a-zA-Z][^\s/>]*)")
 ATTRIBUTE = re.compile(r"""([^\s=/>"']+)(?:\s*=\s*(?:"[^"]*"|'[^']*'|[^\s>]+))?""")
 
 
+#: The alternatives of ``TOKENS`` that run to a closing text, what opens them and what closes them.
+LONG = (
+    (r"<!--.*?-->", re.compile("<!--"), re.compile("-->")),
+    (r"<script\b[^>]*>.*?</script\s*>", re.compile(r"<script\b", re.I), re.compile(r"</script\s*>", re.I)),
+    (r"<style\b[^>]*>.*?</style\s*>", re.compile(r"<style\b", re.I), re.compile(r"</style\s*>", re.I)),
+    (r"<![^>]*>|</?[a-z][^>]*>", re.compile("<"), re.compile(">")),
+)
+#: Openings without a closing text that one expression may try in vain; each try runs to the end of the page.
+VAIN = 16
+
+
+def tokens(html: str) -> list[str]:
+    """The tokens of a page, by ``TOKENS``; in linear time however many openings have no end."""
+    ends = [max((m.end() for m in close.finditer(html)), default=0) for _, _, close in LONG]
+    if all(sum(1 for _ in islice(opening.finditer(html, end), VAIN + 1)) <= VAIN for (_, opening, _), end in zip(LONG, ends, strict=True)):
+        return TOKENS.findall(html)
+    out, at = [], 0
+    for stop in sorted({*ends, len(html)}):  # behind the last closing text of a kind its alternative cannot match
+        parts = [p for (p, _, _), end in zip(LONG, ends, strict=True) if end > at]
+        pattern = re.compile("|".join([*parts, "[^<]+", "<"]), re.I | re.S)
+        while at < stop and (m := pattern.match(html, at)):
+            out.append(m[0])
+            at = m.end()
+    return out
+
+
 def parse_html(html: str | None, attributes: bool = False, comments: bool = False, text_classes: bool = False) -> list[tuple[str, int | None]]:
     """``(label, parent place)`` in preorder. Null and blank pages have no node."""
     out: list[tuple[str, int | None]] = []
@@ -36,7 +63,7 @@ def parse_html(html: str | None, attributes: bool = False, comments: bool = Fals
                 label = "#number" if re.fullmatch(r"[\d.,]+", s) else "#word" if re.fullmatch(r"\w+", s) else "#text"
             out.append((label, top()))
 
-    for token in TOKENS.findall(html or ""):
+    for token in tokens(html or ""):
         if token.startswith("<!"):
             if comments and token.startswith("<!--"):
                 out.append(("#comment", top()))
@@ -72,5 +99,5 @@ def parse_html(html: str | None, attributes: bool = False, comments: bool = Fals
     return out
 
 
-def html_trees(pages: DataFrame, id_col: str = "page_id", html_col: str = "html", attributes: bool = False, comments: bool = False, text_classes: bool = False) -> DataFrame:
-    return trees_by_row(pages, lambda html: parse_html(html, attributes, comments, text_classes), id_col, html_col)
+def html_trees(pages: DataFrame, id_col: str = "page_id", html_col: str = "html", attributes: bool = False, comments: bool = False, text_classes: bool = False, errors: str = "raise") -> DataFrame:
+    return trees_by_row(pages, lambda html: parse_html(html, attributes, comments, text_classes), id_col, html_col, errors=errors)

@@ -70,9 +70,9 @@ def parse_json(text: str | None, root: str = "object") -> list[tuple[str, int |
     return out
 
 
-def xml_trees(rows: DataFrame, id_col: str, xml_col: str, attributes: bool = False, decode_names: bool = False) -> DataFrame:
-    return trees_by_row(rows, lambda x: parse_xml(x, attributes, decode_names), id_col, xml_col)
+def xml_trees(rows: DataFrame, id_col: str, xml_col: str, attributes: bool = False, decode_names: bool = False, errors: str = "raise") -> DataFrame:
+    return trees_by_row(rows, lambda x: parse_xml(x, attributes, decode_names), id_col, xml_col, errors=errors)
 
 
-def json_trees(rows: DataFrame, id_col: str, json_col: str, root: str = "object") -> DataFrame:
-    return trees_by_row(rows, lambda x: parse_json(x, root), id_col, json_col)
+def json_trees(rows: DataFrame, id_col: str, json_col: str, root: str = "object", errors: str = "raise") -> DataFrame:
+    return trees_by_row(rows, lambda x: parse_json(x, root), id_col, json_col, errors=errors)

@@ -49,25 +49,65 @@ def number(doc_id: int, opened: list[tuple[str, int | None]]) -> list[tuple]:
     return [(doc_id, i, p, sib[i], depth[i], x, last[i], paths[i], first[i], follow[i]) for i, (x, p) in enumerate(opened)]
 
 
-def trees_by_row(rows: DataFrame, parse: Callable[..., list[tuple[str, int | None]]], id_col: str, *columns: str) -> DataFrame:
-    """Node table from a parser of one row; rows are handed over in Arrow batches and never shuffled."""
+Parser = Callable[..., list[tuple[str, int | None]]]
+ERRORS = ("raise", "skip")
+
+
+def trees_by_row(rows: DataFrame, parse: Parser, id_col: str, *columns: str, errors: str = "raise") -> DataFrame:
+    """Node table from a parser of one row; rows are handed over in Arrow batches and never shuffled.
+
+    A row that cannot be parsed, or is deeper than ``PATH_LIMIT``, ends the job, or has no node with ``errors="skip"``;
+    ``broken_rows`` lists such rows. Ids travel as text, so that a null one leaves the others exact.
+    """
+    if errors not in ERRORS:
+        raise ValueError(f"errors must be one of {ERRORS}")
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for batch in batches:
             out: list[tuple] = []
             for key, *values in batch.itertuples(index=False, name=None):
-                out += number(key, parse(*values))
+                try:
+                    out += number(None if key is None else int(key), parse(*values))
+                except PARSE_ERRORS:
+                    if errors == "raise":
+                        raise
                 if len(out) > 20_000:
                     yield _frame(out)
                     out = []
             yield _frame(out)
 
-    return rows.select(F.col(id_col).cast("long").alias(id_col), *columns).mapInPandas(run, NODE)
+    return _by_text_id(rows, id_col, columns).mapInPandas(run, NODE)
+
+
+#: What parsers raise for a malformed or too deep row.
+PARSE_ERRORS = (ValueError, SyntaxError, RecursionError)
+
+
+def broken_rows(rows: DataFrame, parse: Parser, id_col: str, *columns: str) -> DataFrame:
+    """``(doc_id, error)`` of the rows that ``errors="skip"`` leaves without nodes."""
+
+    def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
+        for batch in batches:
+            out = []
+            for key, *values in batch.itertuples(index=False, name=None):
+                try:
+                    number(None if key is None else int(key), parse(*values))
+                except PARSE_ERRORS as e:
+                    out.append((key, f"{type(e).__name__}: {e}"))
+            yield pd.DataFrame(out, columns=["doc_id", "error"], dtype=object)
+
+    found = _by_text_id(rows, id_col, columns).mapInPandas(run, "doc_id string, error string")
+    return found.select(F.col("doc_id").cast("long").alias("doc_id"), "error")
+
+
+def _by_text_id(rows: DataFrame, id_col: str, columns: tuple[str, ...]) -> DataFrame:
+    return rows.select(F.col(id_col).cast("long").cast("string").alias("_id"), *columns)
 
 
 def _frame(rows: list[tuple]) -> pd.DataFrame:
-    df = pd.DataFrame(rows, columns=COLUMNS)
-    for c in ("parent", "first_child", "next_sibling"):
+    df = pd.DataFrame(rows, columns=COLUMNS, dtype=object)
+    df["doc_id"] = df["doc_id"].astype("Int64")
+    for c in ("pre", "parent", "sib", "depth", "last", "first_child", "next_sibling"):
         df[c] = df[c].astype("Int32")
     return df
 

@@ -145,7 +145,7 @@ def test_empty_single_and_limits(spark):
 def test_partitions_ids_and_storage_change_nothing(spark):
     trees = random_trees(5)
     a = mine(trees_from_literals(spark, trees), "0.1", max_size=3)
-    b = mine(trees_from_literals(spark, {1000 - k: t for k, t in trees.items()}).repartition(7), "0.1", max_size=3, partitions=3, storage="parquet")
+    b = mine(trees_from_literals(spark, {1000 - k: t for k, t in trees.items()}).repartition(7), "0.1", max_size=3, partitions=3, storage="cache")
     assert key(a) == key(b)
 
 
@@ -208,3 +208,20 @@ def test_whole_conversations_go_beyond_the_bounded_query(spark):
     got = entry.queries()["mine_doc_full_conv_whole"](spark, "/root/testdata/sf0.01").collect()
     assert len(got) == 22 and max(r["size"] for r in got) == 6
     assert [sum(r["size"] == k for r in got) for k in range(1, 6)] == [3, 2, 4, 7, 5]  # FIXTURES, T-CONV doc 50 %
+
+
+def test_labels_bound_the_class_and_old_levels_are_dropped(spark):
+    nodes = trees_from_literals(spark, TOYS["toy1"])
+    run = mine(nodes, "0.25", "doc", labels=["A", "C"])
+    want = [x for x in key(mine(nodes, "0.25", "doc")) if "B" not in x[0]]
+    assert key(run) == want and run.totals == totals(nodes)
+    assert not [t for t in spark.catalog.listTables() if t.name.startswith("grove_level")]
+
+
+def test_giant_document_has_the_nodes_of_all(spark):
+    from grove.plans.workloads import giant_document
+
+    trees = {1: ("d", ["a", ("b", ["c"])]), 2: ("d", []), 3: ("d", [("b", ["c", "c"]), "a"])}
+    want = trees_from_literals(spark, {0: ("d", ["a", ("b", ["c"]), ("b", ["c", "c"]), "a"])})
+    columns = ["doc_id", "pre", "parent", "label", "path"]
+    assert sorted(map(str, giant_document(trees_from_literals(spark, trees)).select(*columns).collect())) == sorted(map(str, want.select(*columns).collect()))
