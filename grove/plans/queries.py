@@ -83,10 +83,10 @@ add("labels_all", lambda s, d: label_counts(view(s, d, "pages")), f"{O.with_node
 for _m, _s in (("occ", "0.02"), ("doc", "0.98")):
     add(f"labels_freq_{_m}", lambda s, d, m=_m, x=_s: mine(view(s, d, "pages"), x, m, max_size=1).result.select(*RESULT), O.mine_sql("pages", _s, _m, 1))
 
-# mining, every variant
+# mining, every variant; without a bound where the search ends by itself at a size that SQL can check
 for _variant in ("per_label", "basic", "middle", "full"):
     _k = _variant
-    add(f"mine_occ_{_k}_pages", mining("pages", "0.02", "occ", _variant), O.mine_sql("pages", "0.02", "occ", 4))
+    add(f"mine_occ_{_k}_pages", mining("pages", "0.02", "occ", _variant, None), O.mine_sql("pages", "0.02", "occ", 4))
     add(f"mine_doc_{_k}_conv", mining("conv", "0.5", "doc", _variant), O.mine_sql("conv", "0.5", "doc", 4))
     # every size; SQL is kept for the queries of bounded size only
     add(f"mine_doc_{_k}_conv_whole", mining("conv", "0.5", "doc", _variant, None))
@@ -95,9 +95,11 @@ add("mine_doc_full_pages", mining("pages", "0.5", "doc", "full", 3), O.mine_sql(
 add("mine_doc_full_conv_low", mining("conv", "0.1", "doc", "full"), O.mine_sql("conv", "0.1", "doc", 4))
 add("mine_doc_full_orders", mining("orders", "0.5", "doc", "full", 3), O.mine_sql("orders", "0.5", "doc", 3))
 add("mine_doc_middle_orders", mining("orders", "0.5", "doc", "middle", 3), O.mine_sql("orders", "0.5", "doc", 3))
-add("mine_occ_full_geo", mining("geo", "0.02", "occ", "full", 3), O.mine_sql("geo", "0.02", "occ", 3))
-add("mine_occ_full_part", mining("part", "0.005", "occ", "full", 3), O.mine_sql("part", "0.005", "occ", 3))
-add("session_patterns", mining("sessions", "0.05", "doc", "full", 3), O.mine_sql("sessions", "0.05", "doc", 3))
+add("mine_occ_full_geo", mining("geo", "0.02", "occ", "full", None), O.mine_sql("geo", "0.02", "occ", 3))
+add("mine_occ_full_part", mining("part", "0.005", "occ", "full", None), O.mine_sql("part", "0.005", "occ", 3))
+add("session_patterns", mining("sessions", "0.05", "doc", "full", None), O.mine_sql("sessions", "0.05", "doc", 4))
+add("mine_doc_full_orders_whole", mining("orders", "0.5", "doc", "full", None))
+add("mine_doc_full_conv_low_whole", mining("conv", "0.1", "doc", "full", None))
 add("mine_doc_full_text", mining("text", "0.2", "doc", "full", 2), O.mine_sql("text", "0.2", "doc", 2))
 add("mine_occ_complete_pages", lambda s, d: mine(view(s, d, "pages"), "0.02", "occ").result.select(*RESULT), O.mine_sql("pages", "0.02", "occ", 4))
 for _a in ("labels", "edges", "dedup"):
@@ -201,7 +203,8 @@ add("last_label_sibling", lambda s, d: view(s, d, "pages").filter("parent IS NOT
     f"{O.with_nodes('pages')} SELECT a.doc_id, a.pre, max(b.pre) AS last_p FROM nodes a JOIN nodes b ON b.doc_id = a.doc_id AND b.parent = a.parent AND b.pre < a.pre AND b.raw = 'p' GROUP BY a.doc_id, a.pre")
 add("label_depth_pivot", lambda s, d: view(s, d, "pages").groupBy("label").pivot("depth", [0, 1, 2, 3, 4, 5, 6]).agg(F.count(F.lit(1))).select("label", *[F.coalesce(F.col(str(i)), F.lit(0)).alias(f"depth_{i}") for i in range(7)]),
     f"{O.with_nodes('pages')} SELECT raw AS label, {', '.join(f'count(*) FILTER (depth = {i}) AS depth_{i}' for i in range(7))} FROM nodes GROUP BY raw")
-add("sample_docs", lambda s, d: view(s, d, "pages").filter(F.crc32(F.col("doc_id").cast("string").cast("binary")) % 8 == 0).groupBy("doc_id").agg(F.count(F.lit(1)).alias("nodes")))
+add("sample_docs", lambda s, d: view(s, d, "pages").filter(F.substring(F.md5(F.col("doc_id").cast("string").cast("binary")), 1, 1).isin("0", "8")).groupBy("doc_id").agg(F.count(F.lit(1)).alias("nodes")),
+    f"{O.with_nodes('pages')} SELECT doc_id, count(*) AS nodes FROM nodes WHERE substr(md5(doc_id::VARCHAR), 1, 1) IN ('0', '8') GROUP BY doc_id")
 
 
 def page_host():

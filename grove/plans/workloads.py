@@ -3,39 +3,41 @@
 from __future__ import annotations
 
 import time
+from functools import reduce
 
-from pyspark.sql import DataFrame, SparkSession
+from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from grove.operators.levelwise import MiningRun, mine
-from grove.plans.queries import RESULT, add, largest_hosts, table, view
+from grove.plans.queries import RESULT, _top_hosts, add, largest_hosts, table, view
 from grove.plans import oracle as O
 from grove.sources import html, nodes as N
 
-SWEEP = "variant string, sigma string, seconds double, patterns long, max_stage int"
+SWEEP = "variant string, sigma string, seconds double, patterns long, max_stage int, visits long, complete boolean"
 SCALE = "pages long, bytes long, nodes long, seconds double, patterns long, max_stage int"
+VARIANT_NAMES = ("per_label", "basic", "middle", "full")
 
 
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mine(view(spark, sf_dir, "pages"), "0.02", "occ", "full").result
 
 
-def sigma_sweep(nodes: DataFrame, sigmas: list[str], measure: str = "occ", variants: tuple[str, ...] = ("full",), max_size: int | None = None) -> DataFrame:
-    """Seconds, number of patterns and largest size for each variant and threshold."""
+def sigma_sweep(nodes: DataFrame, sigmas: tuple[str, ...], measure: str = "occ", variants: tuple[str, ...] = ("full",), max_size: int | None = None, partitions: int | None = None) -> DataFrame:
+    """Seconds, patterns, largest size and sibling visits for each variant and threshold, and whether the search ended by itself."""
     rows = []
     for v in variants:
         for s in sigmas:
             began = time.monotonic()
-            run = mine(nodes, s, measure, v, max_size)
-            rows.append((v, s, time.monotonic() - began, len(run.patterns), run.max_stage))
+            run = mine(nodes, s, measure, v, max_size, partitions=partitions)
+            rows.append((v, s, time.monotonic() - began, len(run.patterns), run.max_stage, sum(x[6] for x in run.stages), run.complete))
     return nodes.sparkSession.createDataFrame(rows, SWEEP)
 
 
-def scale_up(pages: DataFrame, sizes: list[int], sigma: str = "0.02", variant: str = "full") -> DataFrame:
-    """The miner on growing sets of pages, those with the smallest ids."""
-    rows = []
-    for n in sizes:
-        part = pages.orderBy("page_id").limit(n).persist()
+def scale_up(pages: DataFrame, sizes: tuple[int, ...], sigma: str = "0.02", variant: str = "full") -> DataFrame:
+    """The miner on growing sets of pages, those with the smallest ids, and last on all of them."""
+    total, rows = pages.count(), []
+    for n in [*(x for x in sizes if x < total), total]:
+        part = (pages.orderBy("page_id").limit(n) if n < total else pages).persist()
         size = part.agg(F.sum(F.octet_length("html"))).first()[0] or 0
         trees = html.html_trees(part).persist()
         count, began = trees.count(), time.monotonic()
@@ -51,32 +53,41 @@ def host_trees(spark: SparkSession, sf_dir: str, host: str) -> DataFrame:
     return html.html_trees(pages.filter(F.regexp_extract("url", r"://([^/?#]*)", 1) == host))
 
 
-def w01_variants(spark: SparkSession, sf_dir: str, sigmas: tuple[str, ...] = ("0.1", "0.05", "0.03", "0.02", "0.01"), max_size: int = 6) -> DataFrame:
-    nodes = view(spark, sf_dir, "pages").persist()
-    return sigma_sweep(nodes, list(sigmas), variants=("per_label", "basic", "middle", "full"), max_size=max_size)
+def _union(parts: list[DataFrame]) -> DataFrame:
+    return reduce(DataFrame.union, parts)
+
+
+W01_SIGMAS = ("0.1", "0.05", "0.03", "0.02", "0.01")
+W02_SIGMAS = ("0.05", "0.03", "0.02", "0.01", "0.005", "0.0025")
+W04_SIZES = (5, 10, 25, 50, 100, 250, 500, 1000)
+#: Hosts of the homogeneous sets: those with most pages.
+W02_HOSTS = 6
 
 
-def w02_hosts(spark: SparkSession, sf_dir: str, sigmas: tuple[str, ...] = ("0.05", "0.03", "0.02", "0.01", "0.005", "0.0025"), max_size: int = 6) -> DataFrame:
-    out = None
-    for host in largest_hosts(spark, sf_dir):
-        part = sigma_sweep(host_trees(spark, sf_dir, host).persist(), list(sigmas), max_size=max_size).withColumn("host", F.lit(host))
-        out = part if out is None else out.union(part)
-    return out
+def w01_variants(spark: SparkSession, sf_dir: str, sigmas: tuple[str, ...] = W01_SIGMAS, max_size: int = 4) -> DataFrame:
+    """Every variant at every threshold on all pages; ``max_size`` matters at 1 % only, where the class explodes."""
+    return sigma_sweep(view(spark, sf_dir, "pages").persist(), sigmas, variants=VARIANT_NAMES, max_size=max_size)
 
 
-def w03_stages(spark: SparkSession, sf_dir: str, max_size: int = 7) -> DataFrame:
+def w02_hosts(spark: SparkSession, sf_dir: str, sigmas: tuple[str, ...] = W02_SIGMAS, max_size: int = 4) -> DataFrame:
+    """The six largest hosts at every threshold; a host is small, so two partitions do."""
+    out = []
+    for host in largest_hosts(spark, sf_dir, W02_HOSTS):
+        nodes = host_trees(spark, sf_dir, host).persist()
+        out.append(sigma_sweep(nodes, sigmas, max_size=max_size, partitions=2).withColumn("host", F.lit(host)))
+        nodes.unpersist()
+    return _union(out)
+
+
+def w03_stages(spark: SparkSession, sf_dir: str, max_size: int = 4) -> DataFrame:
     """Seconds, frequent patterns and mean list length of every level: all pages at 1.5 %, two hosts at 1.5 and 0.75 %."""
     one, two = largest_hosts(spark, sf_dir, 2)
-    sets = [("all", view(spark, sf_dir, "pages"), "0.015"), (one, host_trees(spark, sf_dir, one), "0.015"), (two, host_trees(spark, sf_dir, two), "0.0075")]
-    out = None
-    for name, nodes, sigma in sets:
-        part = mine(nodes, sigma, "occ", "full", max_size).stage_table.withColumn("set", F.lit(name)).withColumn("sigma", F.lit(sigma))
-        out = part if out is None else out.union(part)
-    return out
+    sets = [("all", view(spark, sf_dir, "pages"), "0.015"), ("first host", host_trees(spark, sf_dir, one), "0.015"), ("second host", host_trees(spark, sf_dir, two), "0.0075")]
+    return _union([mine(nodes, sigma, "occ", "full", max_size).stage_table.withColumn("set", F.lit(name)).withColumn("sigma", F.lit(sigma)) for name, nodes, sigma in sets])
 
 
-def w04_scale(spark: SparkSession, sf_dir: str, sizes: tuple[int, ...] = (5, 10, 25, 50, 100, 250)) -> DataFrame:
-    return scale_up(table(spark, sf_dir, "pages"), list(sizes))
+def w04_scale(spark: SparkSession, sf_dir: str, sizes: tuple[int, ...] = W04_SIZES) -> DataFrame:
+    return scale_up(table(spark, sf_dir, "pages"), sizes)
 
 
 def w05_listing(spark: SparkSession, sf_dir: str, n: int = 3) -> list[str]:
@@ -86,24 +97,51 @@ def w05_listing(spark: SparkSession, sf_dir: str, n: int = 3) -> list[str]:
     return [f.pattern.render() for f in best]
 
 
+#: Tree views with the table and column that hold their text, where they have one.
+VIEWS = {"pages": ("pages", "html"), "conv": ("conversations", "text"), "orders": None, "geo": None, "part": None, "sessions": ("events", "props"), "text": ("documents", "text")}
+
+
 def w06_profiles(spark: SparkSession, sf_dir: str) -> DataFrame:
-    out = None
-    for v in ("pages", "conv", "orders", "geo", "part", "sessions", "text"):
-        part = N.profile(view(spark, sf_dir, v)).withColumn("set", F.lit(v))
-        out = part if out is None else out.union(part)
-    return out
+    """The dataset table: for every tree view its source bytes (null for views of several tables), documents, nodes, labels, branching and depth."""
+    out = []
+    for v, source in VIEWS.items():
+        size = table(spark, sf_dir, source[0]).agg(F.sum(F.octet_length(source[1])).alias("bytes")) if source else spark.range(1).select(F.lit(None).cast("long").alias("bytes"))
+        out.append(N.profile(view(spark, sf_dir, v)).crossJoin(F.broadcast(size)).withColumn("set", F.lit(v)))
+    return _union(out)
 
 
 def w07_example(spark: SparkSession, sf_dir: str, toy: str = "toy1") -> DataFrame:
     return mine(view(spark, sf_dir, toy), "0.5", "doc").result
 
 
-def w08_other_trees(spark: SparkSession, sf_dir: str, max_size: int = 5) -> DataFrame:
-    out = None
+def w08_other_trees(spark: SparkSession, sf_dir: str, max_size: int = 4) -> DataFrame:
+    out = []
     for v in ("orders", "conv"):
-        part = sigma_sweep(view(spark, sf_dir, v).persist(), ["0.5", "0.1"], "doc", max_size=max_size).withColumn("set", F.lit(v))
-        out = part if out is None else out.union(part)
-    return out
+        out.append(sigma_sweep(view(spark, sf_dir, v).persist(), ("0.5", "0.1"), "doc", max_size=max_size).withColumn("set", F.lit(v)))
+    return _union(out)
+
+
+def giant_document(nodes: DataFrame) -> DataFrame:
+    """One document with the children of all roots of ``nodes`` below one root, in the order of their documents.
+
+    Every document is shifted behind those before it; only its number of nodes is summed up along the documents.
+    """
+    sizes = nodes.groupBy("doc_id").agg((F.count(F.lit(1)) - 1).alias("n"))
+    before = Window.orderBy("doc_id").rowsBetween(Window.unboundedPreceding, -1)  # one row a document
+    sizes = sizes.select("doc_id", F.coalesce(F.sum("n").over(before), F.lit(0)).cast("int").alias("shift"))
+    at = nodes.filter("parent IS NOT NULL").join(sizes, "doc_id")
+    up = lambda c: F.when(c == 0, 0).otherwise(c + F.col("shift"))
+    below = at.select(F.lit(0).cast("long").alias("doc_id"), (F.col("pre") + F.col("shift")).alias("pre"), up(F.col("parent")).alias("parent"), "label", F.transform("path", up).alias("path"))
+    root = nodes.filter("parent IS NULL").select(F.lit(0).cast("long").alias("doc_id"), F.lit(0).alias("pre"), F.lit(None).cast("int").alias("parent"), "label", F.array(F.lit(0)).alias("path")).limit(1)
+    return root.union(below)
+
+
+def w09_giant(spark: SparkSession, sf_dir: str, sigma: str = "0.005", max_size: int = 3) -> MiningRun:
+    """All texts as one giant document, mined in the layout that spreads a document over tasks."""
+    texts = view(spark, sf_dir, "text").persist()
+    run = mine(giant_document(texts), sigma, "occ", "full", max_size, layout="anchor")
+    texts.unpersist()
+    return run
 
 
 def w09_skew(spark: SparkSession, sf_dir: str, width: int = 2000) -> DataFrame:
@@ -113,8 +151,13 @@ def w09_skew(spark: SparkSession, sf_dir: str, width: int = 2000) -> DataFrame:
     return mine(nodes, "0.3", "doc", "full", 3).stage_table
 
 
-def _counts(df: DataFrame) -> DataFrame:
-    return df.drop("seconds")
+def _swept(view_name: str, sigmas: tuple[str, ...], measure: str, max_size: int, where: str = "true") -> str:
+    """CTEs ending in ``w(sigma, patterns, max_stage)``: the patterns at several thresholds from one count."""
+    total = "(SELECT count(*) + 1 FROM nodes)" if measure == "occ" else "(SELECT count(DISTINCT doc_id) FROM nodes)"
+    given = ", ".join(f"('{x}', CAST({x} AS DECIMAL(10,6)))" for x in sigmas)
+    return f"""{O.with_nodes(view_name, where)}, m AS ({O.matchings(max_size)}), c AS ({O.COUNTS}),
+w AS (SELECT sigma, count(*) FILTER ({measure}_count >= share * {total}) AS patterns, coalesce(max(size) FILTER ({measure}_count >= share * {total}), 0) AS max_stage
+      FROM c, (VALUES {given}) AS s(sigma, share) GROUP BY sigma)"""
 
 
 def _stage_counts(s, d):
@@ -122,10 +165,55 @@ def _stage_counts(s, d):
 
 
 add("stage_counts", _stage_counts, f"{O.mined('pages', '0.02', 'occ', 4)} SELECT size AS k, count(*) AS frequent, sum(occ_rows)::BIGINT AS occ_rows FROM f GROUP BY size")
-add("sweep_counts", lambda s, d: _counts(sigma_sweep(view(s, d, "pages").persist(), ["0.1", "0.05", "0.02"], max_size=4)),
-    " UNION ALL ".join(f"(SELECT 'full' AS variant, '{x}' AS sigma, count(*) AS patterns, max(size) AS max_stage FROM ({O.mined('pages', x, 'occ', 4)} SELECT * FROM f))" for x in ("0.1", "0.05", "0.02")))
-add("scale_counts", lambda s, d: _counts(scale_up(table(s, d, "pages"), [5, 25])).select("pages", "bytes", "nodes", "patterns", "max_stage"),
-    " UNION ALL ".join(f"(SELECT {n}::BIGINT AS pages, (SELECT sum(strlen(html))::BIGINT FROM pages WHERE page_id < {n}) AS bytes, nn AS nodes, count(*) AS patterns, max(size) AS max_stage FROM ({O.mined('pages', '0.02', 'occ', 4, f'page_id < {n}')} SELECT f.*, (SELECT count(*) FROM nodes) AS nn FROM f) GROUP BY nn)" for n in (5, 25)))
-add("listing_pages", lambda s, d: s.createDataFrame([(i, x) for i, x in enumerate(w05_listing(s, d))], "place int, pattern string"))
+add("sweep_counts", lambda s, d: w01_variants(s, d).select("variant", "sigma", "patterns", "max_stage"),
+    f"{_swept('pages', W01_SIGMAS, 'occ', 4)} SELECT variant, sigma, patterns, max_stage FROM w, (VALUES {', '.join(f'({v!r})' for v in VARIANT_NAMES)}) AS v(variant)")
+
+
+def _host(place: int) -> str:
+    """A condition for the pages of the host with the ``place``-th most pages."""
+    return f"regexp_extract(url, '://([^/?#]*)', 1) = ({_top_hosts} 1 OFFSET {place})"
+
+
+add("sweep_hosts", lambda s, d: w02_hosts(s, d).select("host", "sigma", "patterns", "max_stage"), " UNION ALL ".join(
+    f"(SELECT ({_top_hosts} 1 OFFSET {p}) AS host, sigma, patterns, max_stage FROM ({_swept('pages', W02_SIGMAS, 'occ', 4, _host(p))} SELECT * FROM w))" for p in range(W02_HOSTS)))
+_trend = lambda name, sigma, where: f"(SELECT '{name}' AS \"set\", '{sigma}' AS sigma, size AS k, count(*) AS frequent, sum(occ_rows)::BIGINT AS occ_rows, round(avg(occ_rows), 6) AS avg_occ FROM ({O.mined('pages', sigma, 'occ', 4, where)} SELECT * FROM f) GROUP BY size)"
+add("stage_trends", lambda s, d: w03_stages(s, d).filter("frequent > 0").select("set", "sigma", "k", "frequent", "occ_rows", F.round("avg_occ", 6).alias("avg_occ")),
+    " UNION ALL ".join((_trend("all", "0.015", "true"), _trend("first host", "0.015", _host(0)), _trend("second host", "0.0075", _host(1)))))
+_first = lambda n: "true" if n is None else f"page_id IN (SELECT page_id FROM pages ORDER BY page_id LIMIT {n})"
+add("scale_counts", lambda s, d: w04_scale(s, d).select("pages", "bytes", "nodes", "patterns", "max_stage"), " UNION ALL ".join(
+    f"(SELECT {n or '(SELECT count(*) FROM pages)'}::BIGINT AS pages, (SELECT sum(strlen(html))::BIGINT FROM pages WHERE {_first(n)}) AS bytes, nn AS nodes, count(*) AS patterns, max(size) AS max_stage "
+    f"FROM ({O.mined('pages', '0.02', 'occ', 4, _first(n))} SELECT f.*, (SELECT count(*) FROM nodes) AS nn FROM f) {f'WHERE {n} < (SELECT count(*) FROM pages)' if n else ''} GROUP BY nn)" for n in (*W04_SIZES, None)))
+_kids = """kids AS (SELECT count(*) AS b FROM nodes WHERE parent IS NOT NULL GROUP BY doc_id, parent),
+leaves AS (SELECT depth + 1 AS x FROM nodes a ANTI JOIN nodes b ON b.doc_id = a.doc_id AND b.parent = a.pre)
+SELECT (SELECT count(DISTINCT doc_id) FROM nodes) AS docs, (SELECT count(*) FROM nodes) AS nodes, (SELECT count(DISTINCT raw) FROM nodes) AS labels,
+       (SELECT round(avg(b), 6) FROM kids) AS branching_mean, (SELECT round(var_pop(b), 6) FROM kids) AS branching_var, (SELECT max(b) FROM kids) AS branching_max,
+       (SELECT round(avg(x), 6) FROM leaves) AS depth_mean, (SELECT round(var_pop(x), 6) FROM leaves) AS depth_var, (SELECT max(x)::BIGINT FROM leaves) AS depth_max"""
+add("profile_all", w06_profiles, " UNION ALL ".join(
+    f"(SELECT '{v}' AS \"set\", {f'(SELECT sum(strlen({x[1]}))::BIGINT FROM {x[0]})' if x else 'NULL::BIGINT'} AS bytes, * FROM ({O.with_nodes(v)}, {_kids}))" for v, x in VIEWS.items()))
+add("other_trees", lambda s, d: w08_other_trees(s, d).select("set", "sigma", "patterns", "max_stage"), " UNION ALL ".join(
+    f"(SELECT '{v}' AS \"set\", sigma, patterns, max_stage FROM ({_swept(v, ('0.5', '0.1'), 'doc', 4)} SELECT * FROM w))" for v in ("orders", "conv")))
+# patterns of one giant document: the root occurs once, so frequent ones are leaves of lines, a line with one, or with two in order
+add("giant_document", lambda s, d: w09_giant(s, d).result.select("code", "size", "occ_count"), f"""{O.with_nodes("text")},
+total AS (SELECT count(*) + 1 - count(*) FILTER (parent IS NULL) + 1 AS n FROM nodes),
+lines AS (SELECT doc_id, pre FROM nodes WHERE label = 'line'),
+ends AS (SELECT k.doc_id, k.parent, k.label, min(k.pre) AS a, max(k.pre) AS b FROM nodes k JOIN lines l ON k.doc_id = l.doc_id AND k.parent = l.pre GROUP BY ALL),
+found AS (
+  SELECT '0:' || label AS code, 1 AS size, count(*) AS occ_count FROM nodes WHERE parent IS NOT NULL GROUP BY label
+  UNION ALL SELECT '0:line 1:' || label, 2, count(*) FROM ends GROUP BY label
+  UNION ALL SELECT '0:line 1:' || x.label || ' 1:' || y.label, 3, count(*) FROM ends x JOIN ends y ON x.doc_id = y.doc_id AND x.parent = y.parent AND x.a < y.b GROUP BY x.label, y.label)
+SELECT code, size, occ_count FROM found, total WHERE occ_count >= CAST(0.005 AS DECIMAL(10,6)) * n""")
+add("variant_seconds", lambda s, d: sigma_sweep(view(s, d, "pages").persist(), ("0.02",), variants=VARIANT_NAMES).select("variant", "sigma", "seconds", "visits", "complete"))
+# nested notation from a code: open at a deeper node, close as many as the next one is higher
+_render = """'{' || list_reduce(list_prepend('', list_transform(generate_series(1, len(t)), lambda i: CASE WHEN i = 1 THEN '' WHEN d[i] > d[i-1] THEN ': {' ELSE repeat('}', d[i-1] - d[i]) || ', ' END || l[i])), lambda a, x: a || x) || repeat('}', d[len(t)]) || '}'"""
+add("listing_pages", lambda s, d: s.createDataFrame([(i, x) for i, x in enumerate(w05_listing(s, d))], "place int, pattern string"), f"""{O.mined('pages', '0.02', 'occ', 4)},
+best AS (SELECT code, (row_number() OVER (ORDER BY size DESC, occ_count DESC, code) - 1)::INT AS place FROM f),
+cut AS (SELECT place, string_split(code, ' ') AS t, list_transform(string_split(code, ' '), lambda x: string_split(x, ':')[1]::INT) AS d, list_transform(string_split(code, ' '), lambda x: string_split(x, ':')[2]) AS l FROM best WHERE place < 3)
+SELECT place, {_render} AS pattern FROM cut""")
 add("wide_document", lambda s, d: w09_skew(s, d).select("k", "candidates", "frequent", "occ_rows", "sibling_visits"))
+add("wide_document_counts", lambda s, d: w09_skew(s, d).filter("frequent > 0").select("k", "frequent", "occ_rows"), f"""WITH seq AS (
+  SELECT 0::BIGINT AS doc_id, list_concat([{{'d': 0, 'l': 'r'}}], flatten(list_transform(range(2000), lambda i: CASE WHEN i % 3 = 0 THEN [{{'d': 1, 'l': 'a'}}, {{'d': 2, 'l': 'b'}}] ELSE [{{'d': 1, 'l': 'a'}}] END))) AS s
+  UNION ALL SELECT 1, [{{'d': 0, 'l': 'r'}}, {{'d': 1, 'l': 'a'}}, {{'d': 1, 'l': 'a'}}] UNION ALL SELECT 2, [{{'d': 0, 'l': 'r'}}, {{'d': 1, 'l': 'a'}}]),
+{O.view_nodes("toy1").split("),", 1)[1].strip()},
+{O.NODES}, m AS ({O.matchings(3)}), c AS ({O.COUNTS})
+SELECT size AS k, count(*) AS frequent, sum(occ_rows)::BIGINT AS occ_rows FROM c WHERE doc_count >= CAST(0.3 AS DECIMAL(10,6)) * 3 GROUP BY size""")
 assert RESULT

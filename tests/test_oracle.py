@@ -10,7 +10,7 @@ import __spark_entry__ as entry
 
 SF = "/root/testdata/sf0.001"
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
-NAMES = ["nodes_pages", "nodes_conv", "nodes_geo", "nodes_sessions", "pointers_pages", "mine_occ_full_pages", "mine_doc_full_conv", "mine_doc_full_orders", "any_position_conv", "maximal_pages", "sibling_visits", "profile_pages", "json_nodes", "html_udtf", "sessions_windows", "stream_doc_patterns", "stream_state", "labels_cube", "ancestor_pairs", "xml_nodes", "match_many_pages", "optimized_patterns", "mine_occ_split_pages"]
+NAMES = ["nodes_pages", "nodes_conv", "nodes_geo", "nodes_sessions", "pointers_pages", "mine_occ_full_pages", "mine_doc_full_conv", "mine_doc_full_orders", "any_position_conv", "maximal_pages", "sibling_visits", "profile_pages", "json_nodes", "html_udtf", "sessions_windows", "stream_doc_patterns", "stream_state", "labels_cube", "ancestor_pairs", "xml_nodes", "match_many_pages", "optimized_patterns", "mine_occ_split_pages", "giant_document", "listing_pages", "attribute_labels", "wide_document_counts", "mine_labels_pages"]
 
 
 def rows(df):
