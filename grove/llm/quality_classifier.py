@@ -21,6 +21,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from grove.llm.common import materialize
+from grove.operators.levelwise import settings
 
 #: Labelled documents that a model is fitted to, at most (those with the smallest hash of their id).
 SAMPLE = 8000
@@ -28,6 +29,8 @@ SAMPLE = 8000
 #: others; at most so many marks, the strongest first.
 LEAST_DOCS, LEAST_Z, MOST_MARKS = 4, 4.0, 3000
 REJECT_ABOVE = 0.85
+#: Rows that a Python worker gets at once; texts and the columns kept beside them wait in memory for a batch to be scored.
+BATCH_ROWS = 200
 WORD = re.compile(r"[^\W\d_]{2,}")
 MARKS = "#*$%&|<>!"
 SYMBOLS = str.maketrans("", "", MARKS)
@@ -204,14 +207,15 @@ def classify(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_co
     stands in for a path where sources have none. Texts are scored in one pass, which stores the kept columns with their
     scores; totals and verdicts read only that table, and the model and the sites' totals are small.
     """
-    model = fit(labelled(docs, labels, sample, id_col, text_col, reject_toxic))
-    columns = docs.columns if columns is None else columns
-    source = F.col(host_col).cast("string")
-    host = F.substring_index(source, "/", 1)
-    path = F.when(source.contains("/"), F.regexp_extract(source, "/([^/]*)", 1)).otherwise(F.col(path_col).cast("string") if path_col in docs.columns else F.lit(None).cast("string"))
-    keys = {"_host": F.coalesce(F.concat(F.lit("h"), host), F.lit("")), "_path": F.coalesce(F.concat(F.lit("p"), path), F.lit(""))}
-    scored = docs.withColumns({**keys, "_own": own_logit(F.col(text_col), model)}).select(*columns, "_host", "_path", "_own")
-    scored = materialize(scored, "scored")
+    with settings(docs.sparkSession, **{"spark.sql.execution.arrow.maxRecordsPerBatch": str(BATCH_ROWS)}):
+        model = fit(labelled(docs, labels, sample, id_col, text_col, reject_toxic))
+        columns = docs.columns if columns is None else columns
+        source = F.col(host_col).cast("string")
+        host = F.substring_index(source, "/", 1)
+        path = F.when(source.contains("/"), F.regexp_extract(source, "/([^/]*)", 1)).otherwise(F.col(path_col).cast("string") if path_col in docs.columns else F.lit(None).cast("string"))
+        keys = {"_host": F.coalesce(F.concat(F.lit("h"), host), F.lit("")), "_path": F.coalesce(F.concat(F.lit("p"), path), F.lit(""))}
+        scored = docs.withColumns({**keys, "_own": own_logit(F.col(text_col), model)}).select(*columns, "_host", "_path", "_own")
+        scored = materialize(scored, "scored")
     chance = 1 / (1 + F.exp(-F.col("_own")))
     sites = site_posteriors(scored.select(F.col("_host").alias("host"), F.col("_path").alias("path"), chance.alias("p")))
     sites = sites.select(F.col("host").alias("_host"), F.col("path").alias("_path"), F.col("host_rate").alias("_host_rate"), F.col("path_rate").alias("_path_rate"), F.col("global_rate").alias("_global"))
