@@ -71,3 +71,13 @@ def test_column_functions(spark):
 def test_html_of_null_and_blank_pages(spark):
     pages = spark.createDataFrame([(1, None), (2, " "), (3, "x")], "page_id long, html string")
     assert [(r.doc_id, r.label) for r in html_trees(pages).collect()] == [(3, "#text")]
+
+
+def test_distinct_events_keep_every_pair_and_stay_off_the_driver(spark, tmp_path):
+    import __spark_entry__ as entry
+
+    rows = [(1, 0, 1, "a"), (1, 0, 1, "a"), (1, 900, 1, "b"), (2, 1, 1, "b"), (1, 2000, 1, "a")]
+    write(spark, str(tmp_path / "events.parquet"), rows)
+    got = entry.queries()["stream_distinct"](spark, str(tmp_path))
+    assert sorted(map(tuple, got.collect())) == [(1, "a"), (1, "b"), (2, "b")]
+    assert all("shared" in f or "stream-" in f for f in got.inputFiles()) and got.inputFiles()  # a memory table has no files
