@@ -81,3 +81,13 @@ def test_distinct_events_keep_every_pair_and_stay_off_the_driver(spark, tmp_path
     got = entry.queries()["stream_distinct"](spark, str(tmp_path))
     assert sorted(map(tuple, got.collect())) == [(1, "a"), (1, "b"), (2, "b")]
     assert all("shared" in f or "stream-" in f for f in got.inputFiles()) and got.inputFiles()  # a memory table has no files
+
+
+def test_sessions_open_at_the_end_are_counted_from_files(spark, tmp_path):
+    rows = [(1, 0, 7, "view"), (2, 20, 7, "click"), (3, 600, 7, "view"), (4, 610, None, "view"), (5, 595, 8, "view"), (6, 625, 8, "click")]
+    write(spark, str(tmp_path / "in"), rows)
+    trees = S.run_closed(S.read(spark, str(tmp_path / "in")), S.session_trees)
+    want = {1: ["session", "view", "k", "click", "k"], 3: ["session", "view", "k"], 4: ["session", "view", "k"], 5: ["session", "view", "k", "click", "k"]}
+    assert {r.doc_id: r.labels for r in trees.collect()} == want
+    assert trees.inputFiles()  # not in the driver's memory
+    assert {r.doc_id: r.labels for r in S.run(S.session_trees(S.read(spark, str(tmp_path / "in")))).collect()} == want
