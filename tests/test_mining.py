@@ -225,3 +225,38 @@ def test_giant_document_has_the_nodes_of_all(spark):
     want = trees_from_literals(spark, {0: ("d", ["a", ("b", ["c"]), ("b", ["c", "c"]), "a"])})
     columns = ["doc_id", "pre", "parent", "label", "path"]
     assert sorted(map(str, giant_document(trees_from_literals(spark, trees)).select(*columns).collect())) == sorted(map(str, want.select(*columns).collect()))
+
+
+def test_pieces_give_the_patterns_of_the_giant_document_without_a_shuffle_of_nodes(spark, monkeypatch):
+    import random
+
+    from grove.operators import pieces as P
+    from grove.plans.workloads import giant_document
+    from grove.sources.relational import number_arrays
+
+    rng, rows = random.Random(5), []
+    for i in range(40):
+        depths, labels = [0], ["top"]
+        for _ in range(rng.randint(0, 14)):
+            depths.append(rng.randint(1, depths[-1] + 1))
+            labels.append(rng.choice("abc"))
+        rows.append((i, depths, labels))
+    frame = spark.createDataFrame(rows, "doc_id long, depths array<int>, labels array<string>").repartition(3)
+    whole = giant_document(number_arrays(frame)).persist()
+    counts = lambda run: sorted((f.pattern.code, f.occ_count, f.doc_count, f.occ_rows) for f in run.patterns)
+    for sigma, size, limit in (("0.02", 5, 400_000), ("0.05", None, 20), ("0.3", None, 1)):
+        monkeypatch.setattr(P, "CHUNK", limit)
+        got, want = P.mine_pieces(frame, sigma, size), mine(whole, sigma, "occ", "full", size, layout="anchor")
+        assert got.layout == "pieces" and got.totals == want.totals and got.least == want.least and got.complete == want.complete
+        assert counts(got) == counts(want) and len(got.patterns) > 1 + (sigma != "0.3")
+    # a root that is frequent: its patterns span pieces
+    small = spark.createDataFrame([(1, [0, 1], ["a", "b"]), (2, [0, 1], ["a", "c"])], frame.schema)
+    run = P.mine_pieces(small, "0.25")
+    assert run.layout == "anchor" and "0:a 1:b 1:c" in [f.pattern.code for f in run.patterns]
+
+
+def test_giant_document_is_mined_in_pieces(spark):
+    from grove.plans.workloads import w09_giant
+
+    run = w09_giant(spark, "/root/testdata/sf0.001")
+    assert run.layout == "pieces" and run.max_stage == 3  # the anchor layout wrote every node and level to disk several times
