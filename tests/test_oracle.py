@@ -37,3 +37,14 @@ def test_query_equals_its_sql(spark, duck, name):
 def test_entry_and_names(spark):
     assert entry.entry(spark).count() > 0
     assert set(entry.oracle_sql()) <= set(entry.queries())
+
+
+def test_catalan_numbers_of_a_given_table(spark, tmp_path):
+    lines = [(1,)] * 2 + [(2,)] * 2 + [(3,)] * 35 + [(4,)] * 36 + [(None,)] * 5
+    spark.createDataFrame(lines, "l_orderkey long").write.parquet(str(tmp_path / "lineitem.parquet"))
+    got = entry.queries()["catalan_numbers"](spark, str(tmp_path))
+    want = [(3, 2, 2), (36, 1, 3116285494907301262), (37, 1, None)]
+    assert sorted(map(tuple, got.collect())) == want
+    c = duckdb.connect()
+    c.sql(f"create view lineitem as select * from '{tmp_path}/lineitem.parquet/*.parquet'")
+    assert sorted(c.sql(entry.oracle_sql()["catalan_numbers"]).fetchall()) == want
