@@ -24,6 +24,8 @@ SHORT, PER_CHANGE = 18, 6
 SHORT_MASKS = (("10101", 6, 11), ("1001001001", 12, SHORT - 1))
 #: Seeds (24 bytes each) and hits (40 bytes each) that are broadcast at most; larger tables meet the documents in a shuffled join.
 MAX_BROADCAST_SEEDS = 1_000_000
+#: Tokens of a text that go through the seeds together; each place carries its piece, so the cost of a text stays linear.
+PIECE = 512
 SPLIT = r"[\x09-\x0D\x20!-/:-@\[-`{-~]+"
 
 
@@ -33,10 +35,20 @@ def token_hashes(text: Column) -> Column:
     return F.transform(words, lambda x: F.xxhash64(x))
 
 
-def seeds_of(tokens: str, mask: str) -> Column:
-    """Array with one hash for each place of the token column; a mask that runs over the end hashes what there is."""
+def seed_at(tokens: str, place: str, mask: str) -> Column:
+    """Hash of the mask laid on a place of the token column; one that runs over the end hashes what there is.
+
+    No lambda, so that Spark compiles it: the seeds of all places are most of the work.
+    """
     ones = [i for i, m in enumerate(mask) if m == "1"]
-    return F.transform(F.col(tokens), lambda x, i: F.xxhash64(F.lit(mask), *[F.get(tokens, i + o) if o else x for o in ones]))
+    return F.xxhash64(F.lit(mask), *[F.get(tokens, F.col(place) + o) for o in ones])
+
+
+def pieces_of(tokens: Column, overlap: int) -> Column:
+    """The token array in pieces of ``PIECE`` tokens and the ``overlap`` that follow them; none for no tokens."""
+    cut = lambda t: F.transform(F.sequence(F.lit(0), F.size(t) - 1, F.lit(PIECE)), lambda i: F.slice(t, i + 1, PIECE + overlap))
+    # a lambda over one element names the array, so that it is made once and not for each piece
+    return F.get(F.transform(F.filter(F.array(tokens), lambda t: F.size(t) > 0), cut), F.lit(0))
 
 
 def masks_for(shortest: set[int]) -> list[tuple[str, int, int]]:
@@ -52,8 +64,8 @@ def item_seeds(items: DataFrame) -> tuple[DataFrame, list[str]]:
     parts = []
     for mask, least, most in masks:
         own = items.filter(F.size("item").between(least, most))
-        every = F.slice(seeds_of("item", mask), F.lit(1), F.size("item") - (len(mask) - 1))
-        parts.append(own.select("item_id", F.posexplode(every).alias("item_pos", "seed")))
+        places = own.select("item_id", "item", F.explode(F.sequence(F.lit(0), F.size("item") - len(mask))).alias("item_pos"))
+        parts.append(places.select("item_id", "item_pos", seed_at("item", "item_pos", mask).alias("seed")))
     table = parts[0]
     for p in parts[1:]:
         table = table.union(p)
@@ -94,17 +106,20 @@ def find_leaks(docs: DataFrame, benchmark: DataFrame, id_col: str = "doc_id", te
     items = materialize(items, "items")
     seeds, masks = item_seeds(items)
     seeds = materialize(seeds, "seeds")
-    tokens = docs.select(F.col(id_col).alias("_id"), F.xxhash64(F.coalesce(F.col(text_col), F.lit(""))).alias("text_hash"), token_hashes(F.col(text_col)).alias("_t"))
-    places = tokens.select("_id", "text_hash", F.size("_t").alias("_n"), F.flatten(F.array(*[seeds_of("_t", m) for m in masks])).alias("_s"))
-    # the outer form, since for the plain one the optimizer infers a filter on the array and computes the array twice
-    spread = places.select("_id", "text_hash", "_n", F.posexplode_outer("_s").alias("_at", "seed"))
+    whole = docs.select(F.col(id_col).alias("_id"), F.xxhash64(F.coalesce(F.col(text_col), F.lit(""))).alias("text_hash"), F.col(text_col).alias("_text"))
+    # outer forms, since for the plain ones the optimizer infers filters on the arrays and computes the arrays twice
+    pieces = whole.select("_id", "text_hash", F.posexplode_outer(pieces_of(token_hashes(F.col("_text")), max(map(len, masks)) - 1)).alias("_piece", "_t"))
+    places = pieces.select("_id", "text_hash", "_piece", "_t", F.posexplode_outer("_t").alias("_in", "_token")).filter(F.col("_in") < PIECE)
+    seeded = places.select("_id", "text_hash", (F.col("_piece") * PIECE + F.col("_in")).alias("_at"), F.array(*[seed_at("_t", "_in", m) for m in masks]).alias("_s"))
+    spread = seeded.select("_id", "text_hash", "_at", F.explode_outer("_s").alias("seed"))
     met = spread.join(F.broadcast(seeds) if seeds.count() <= max_broadcast else seeds, "seed")
-    met = materialize(met.select("_id", "text_hash", "item_id", (F.expr("_at % _n") - F.col("item_pos")).cast("int").alias("_start")).distinct(), "met")
+    met = materialize(met.select("_id", "text_hash", "item_id", (F.col("_at") - F.col("item_pos")).alias("_start")).distinct(), "met")
     few = met.count() <= max_broadcast
-    # gathered by document first, so that its text is cut into tokens once and never moves if the hits are few
+    # gathered by document first, so that only texts with hits are cut again, once, and no text moves if the hits are few
     held = met.groupBy("_id", "text_hash").agg(F.collect_list(F.struct("item_id", "_start")).alias("_places"))
-    same = held["_id"].eqNullSafe(tokens["_id"]) & (held["text_hash"] == tokens["text_hash"])
-    held = tokens.join(F.broadcast(held) if few else held, same).select(held["_id"], held["text_hash"], "_t", F.explode("_places").alias("_p")).select("_id", "text_hash", "_t", "_p.*")
+    same = held["_id"].eqNullSafe(whole["_id"]) & (held["text_hash"] == whole["text_hash"])
+    held = whole.join(F.broadcast(held) if few else held, same).select(held["_id"], held["text_hash"], token_hashes(F.col("_text")).alias("_t"), "_places")
+    held = held.select("_id", "text_hash", "_t", F.explode("_places").alias("_p")).select("_id", "text_hash", "_t", "_p.*")
     hits = held.join(F.broadcast(items) if few else items, "item_id")
     hits = hits.withColumn("score", overlap_score(F.col("_t"), F.col("item"), F.col("_start")))
     n = F.size("item")

@@ -635,6 +635,36 @@ def test_short_items_may_differ_in_every_sixth_token(spark, most):
     assert {x.item_id for x in whole} == {i for _, i in found if i >= 4}
 
 
+def test_seeds_of_documents_are_compiled(spark, monkeypatch):
+    r = random.Random(8)
+    bench = spark.createDataFrame([(n, words(r, n, 9000)) for n in (4, 8, 14, 30)], "item_id long, text string")
+    kept, plans = decontaminate.materialize, {}
+
+    def seen(df, what, *rest):
+        plans[what] = df._jdf.queryExecution().optimizedPlan().toString()
+        return kept(df, what, *rest)
+
+    monkeypatch.setattr(decontaminate, "materialize", seen)
+    decontaminate.find_leaks(docs_of(spark, [words(r, 40, 9000)]), bench).collect()
+    for mask in (*decontaminate.MASKS, "10101", "1001001001", "1111"):
+        assert f"xxhash64({mask}, " in plans["met"] and f"lambdafunction(xxhash64({mask}, " not in plans["met"]  # lambdas are interpreted
+
+
+@pytest.mark.parametrize("piece", [1, 7, 512])
+def test_leaks_across_pieces_of_a_text(spark, monkeypatch, piece):
+    monkeypatch.setattr(decontaminate, "PIECE", piece)
+    r = random.Random(9)
+    items = [words(r, n, 9000) for n in (3, 9, 15, 30)]
+    texts, want = [None, "", "..."], set()
+    for at in (0, 1, 6, 7, 8, 496, 500, 505, 509, 511, 512, 513, 1020, 1024):
+        for i, item in enumerate(items):
+            want.add((len(texts), i))
+            texts.append(("z " * at) + item + " z" * (at % 3))
+    bench = spark.createDataFrame(list(enumerate(items)), "item_id long, text string")
+    found = {(x.doc_id, x.item_id): x.score for x in decontaminate.find_leaks(docs_of(spark, texts), bench).collect()}
+    assert set(found) == want and all(found[d, i] == len(items[i].split()) for d, i in want)
+
+
 def test_quality_classifier(spark):
     r = random.Random(0)
     good = lambda: words(r, r.randrange(30, 120)) + "."
